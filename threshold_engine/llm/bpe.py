@@ -15,11 +15,11 @@ their ids; equal rows give equal results; empty tables give empty results; extra
 from __future__ import annotations
 
 import hashlib
-import heapq
 import json
 import re
-import sys
 import unicodedata
+from array import array
+from heapq import heapify, heappop, heappush
 
 import numpy as np
 import pandas as pd
@@ -28,15 +28,12 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .shared import ship_package
 
-CACHE_WORDS = 200_000
+CACHE_WORDS = 500_000
 # The split pattern that the file must declare, and the white space of its regular expressions.
 _SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 _SPACE = "\\t-\\r \\x85\\xa0" + "".join(map(chr, (0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000)))
 
-_GENERAL = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|\p{{L}}+|\p{{N}}|[^{_SPACE}\p{{L}}\p{{N}}]+")
-#: The same over texts without letter-like or other numbers, which `re` counts as letters.
-_FAST = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_]+|\d|(?:[^\w{_SPACE}]|_)+")
-_ODD_NUMBER = re.compile("[" + "".join(re.escape(c) for c in map(chr, range(0x80, sys.maxunicode + 1)) if unicodedata.category(c) in ("Nl", "No")) + "]")
+_PIECES = regex.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|\p{{L}}+|\p{{N}}|[^{_SPACE}\p{{L}}\p{{N}}]+")
 
 
 def _byte_symbols() -> str:
@@ -69,41 +66,52 @@ class WordBpe(dict):
         self.strings: list[str] = [""] * size
         for s, i in [*self.vocab.items(), *self.special.items()]:
             self.strings[i] = s
-        self.ranks: dict[tuple[int, int], tuple[int, int]] = {}
+        self.inner = {c: self.vocab[c] for c in _BYTES.values() if c in self.vocab}
+        self.last = {c: self.vocab[c + self.suffix] for c in _BYTES.values() if c + self.suffix in self.vocab}
+        self.ranks: dict[int, int] = {}  # left id << 20 | right id
+        self.merged: list[int] = []
         for rank, pair in enumerate(model["merges"]):
             a, b = pair if isinstance(pair, list) else pair.split(" ")
-            self.ranks.setdefault((self.vocab[a], self.vocab[b]), (rank, self.vocab[a + b]))
+            self.ranks.setdefault(self.vocab[a] << 20 | self.vocab[b], rank)
+            self.merged.append(self.vocab[a + b])
 
     def merge(self, piece: str) -> list[int]:
         """The ids of one piece of normalised text."""
-        chars = piece if piece.isascii() else piece.encode().decode("latin-1")
-        chars = chars.translate(_BYTES)
-        names = [*chars[:-1], chars[-1] + self.suffix]
-        ids = [self.vocab[c] for c in names if c in self.vocab]
-        n, ranks = len(ids), self.ranks
+        chars = piece if piece.isascii() and piece.isprintable() else piece.encode().decode("latin-1").translate(_BYTES)
+        ids = list(map(self.inner.get, chars[:-1]))
+        ids.append(self.last.get(chars[-1]))
+        if None in ids:
+            ids = [x for x in ids if x is not None]
+        n = len(ids)
+        if n == 1:
+            return ids
+        rank_of = self.ranks.get
         left, right = list(range(-1, n - 1)), list(range(1, n + 1))
-        queue = [(r[0], i, ids[i], ids[i + 1], r[1]) for i in range(n - 1) if (r := ranks.get((ids[i], ids[i + 1])))]
-        heapq.heapify(queue)
+        # A queue entry is rank << 32 | position: the pair is the one that has this rank.
+        queue = [r << 32 | i for i, pair in enumerate(zip(ids, ids[1:])) if (r := rank_of(pair[0] << 20 | pair[1])) is not None]
+        heapify(queue)
         while queue:
-            _, i, a, b, merged = heapq.heappop(queue)
-            j = right[i]
-            if ids[i] != a or j >= n or ids[j] != b:
+            entry = heappop(queue)
+            i = entry & 0xFFFFFFFF
+            j, a = right[i], ids[i]
+            if a < 0 or j >= n or rank_of(a << 20 | ids[j]) != entry >> 32:
                 continue  # stale: a side of the pair has been merged away
-            ids[i], ids[j] = merged, -1
+            ids[i] = merged = self.merged[entry >> 32]
+            ids[j] = -1
             right[i] = k = right[j]
             if k < n:
                 left[k] = i
-                if r := ranks.get((merged, ids[k])):
-                    heapq.heappush(queue, (r[0], i, merged, ids[k], r[1]))
+                if (r := rank_of(merged << 20 | ids[k])) is not None:
+                    heappush(queue, r << 32 | i)
             h = left[i]
-            if h >= 0 and (r := ranks.get((ids[h], merged))):
-                heapq.heappush(queue, (r[0], h, ids[h], merged, r[1]))
+            if h >= 0 and (r := rank_of(ids[h] << 20 | merged)) is not None:
+                heappush(queue, r << 32 | h)
         return [x for x in ids if x >= 0]
 
     def __missing__(self, piece: str) -> bytes:
         if len(self) >= CACHE_WORDS:
             self.clear()
-        packed = np.array(self.merge(piece), dtype="<u4").tobytes()
+        packed = array("I", self.merge(piece)).tobytes()
         if len(piece) <= 64:
             self[piece] = packed
         return packed
@@ -111,9 +119,7 @@ class WordBpe(dict):
     def _plain(self, text: str) -> bytes:
         if not text.isascii():
             text = unicodedata.normalize("NFC", text).replace("Σ", "σ")
-        text = text.lower()
-        odd = not text.isascii() and _ODD_NUMBER.search(text)
-        return b"".join(map(self.__getitem__, (_GENERAL if odd else _FAST).findall(text)))
+        return b"".join(map(self.__getitem__, _PIECES.findall(text.lower())))
 
     def encode(self, text: str | None) -> bytes:
         """The ids as little-endian unsigned 32-bit integers."""
