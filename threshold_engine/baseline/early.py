@@ -22,7 +22,7 @@ def early_pairs(edges: DataFrame, k: int) -> DataFrame:
     """All distinct (x, y) with a k-hop path."""
     level = edges.select(F.col("src").alias("x"), F.col("dst").alias("y")).distinct()
     for _ in range(2, k + 1):
-        level = edges.join(level, edges["dst"] == level["x"]).select(edges["src"].alias("x"), "y").distinct()
+        level = edges.select(F.col("src").alias("from"), F.col("dst").alias("x")).join(level, "x").select(F.col("from").alias("x"), "y").distinct()
     return level
 
 

@@ -21,6 +21,10 @@ def naive(tq: ThresholdQuery) -> DataFrame:
     return joined.groupBy(*tq.x).agg(F.count_distinct(*tq.y).alias("_n")).where(within("_n", tq.lo, tq.hi)).select(*tq.x)
 
 
+def all_answers(q: ConjunctiveQuery) -> DataFrame:
+    return to_df(plan_full(q, q.out, (), "naive"))
+
+
 def top_limit(q: ConjunctiveQuery, n: int, canonical: bool = True) -> DataFrame:
     """A limit on top of the unpruned plan."""
     out = to_df(plan_full(q, q.out, (), "naive"))
@@ -36,7 +40,7 @@ def naive_neighbours(edges: DataFrame, k: int, lo: int, hi: int | None = None) -
     """k-fold self-join, then count distinct targets."""
     walk = edges.select(F.col("src").alias("x"), F.col("dst").alias("y"))
     for _ in range(2, k + 1):
-        walk = walk.join(edges, walk["y"] == edges["src"]).select("x", edges["dst"].alias("y"))
+        walk = walk.join(edges.select(F.col("src").alias("y"), F.col("dst").alias("z")), "y").select("x", F.col("z").alias("y"))
     return walk.groupBy("x").agg(F.count_distinct("y").alias("_n")).where(within("_n", lo, hi)).select(F.col("x").alias("node"))
 
 
@@ -44,5 +48,5 @@ def naive_paths(edges: DataFrame, k: int, lo: int, hi: int | None = None) -> Dat
     """All k-hop walks grouped by their ends; edges are a set, so walks are different by their interiors."""
     walk = edges.select(F.col("src").alias("a0"), F.col("dst").alias("ak"))
     for _ in range(2, k + 1):
-        walk = walk.join(edges, walk["ak"] == edges["src"]).select("a0", edges["dst"].alias("ak"))
+        walk = walk.join(edges.select(F.col("src").alias("ak"), F.col("dst").alias("z")), "ak").select("a0", F.col("z").alias("ak"))
     return bounded_count(walk.withColumn("one", F.lit(1)), ["a0", "ak"], lo, hi, distinct=False)

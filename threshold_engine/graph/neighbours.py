@@ -13,15 +13,20 @@ from ..plan.threshold import witness_bound
 CUT_EVERY = 4
 
 
+def named(edges: DataFrame, src: str, dst: str) -> DataFrame:
+    """The edges under other column names, so that a graph can be joined to what came from it."""
+    return edges.select(F.col("src").alias(src), F.col("dst").alias(dst))
+
+
 def levels(edges: DataFrame, k: int, t: int, how: str = "rank_fused", within: bool = False, cut_every: int = CUT_EVERY) -> DataFrame:
     """(x, y): for each node up to t of its k-hop targets (within: of its targets in 1 to k hops).
 
     One shuffle a hop: the last level is partitioned by x, which the edges' targets join. Every cut_every hops the
     level is written to the shared folder, so plans stay short.
     """
-    level = prune(edges.select(F.col("src").alias("x"), F.col("dst").alias("y")), ["x"], t, ["y"], how)
+    level = prune(named(edges, "x", "y"), ["x"], t, ["y"], how)
     for hop in range(2, k + 1):
-        offers = edges.join(level, edges["dst"] == level["x"]).select(edges["src"].alias("x"), "y")
+        offers = named(edges, "from", "x").join(level, "x").select(F.col("from").alias("x"), "y")
         if within:
             offers = offers.unionByName(level)
         level = prune(offers, ["x"], t, ["y"], how)
@@ -50,7 +55,7 @@ def k_hop_neighbours(edges: DataFrame, k: int, lo: int, hi: int | None = None, h
 
 def forward_levels(edges: DataFrame, k: int, t: int) -> DataFrame:
     """The wrong direction, for tests only: pruned sets are extended forwards, which loses answers."""
-    level = prune(edges.select(F.col("src").alias("x"), F.col("dst").alias("y")), ["x"], t, ["y"])
+    level = prune(named(edges, "x", "y"), ["x"], t, ["y"])
     for _ in range(2, k + 1):
-        level = prune(level.join(edges, level["y"] == edges["src"]).select("x", edges["dst"].alias("y")), ["x"], t, ["y"])
+        level = prune(level.join(named(edges, "y", "to"), "y").select("x", F.col("to").alias("y")), ["x"], t, ["y"])
     return level

@@ -8,14 +8,15 @@ from pyspark.sql import functions as F
 from ..exec.bounded_count import within
 from ..exec.prune import prune
 from ..plan.threshold import witness_bound
+from .neighbours import named
 
 
 def path_witnesses(edges: DataFrame, k: int, t: int) -> DataFrame:
     """(a0, ak, path): for each pair up to t interiors (arrays of k - 1 nodes)."""
     level = edges.select(F.col("src").alias("a0"), F.col("dst").alias("ak"), F.array().cast("array<long>").alias("path")).distinct()
     for _ in range(2, k + 1):
-        step = edges.join(level, edges["dst"] == level["a0"])
-        level = prune(step.select(edges["src"].alias("a0"), "ak", F.concat(F.array(edges["dst"]), F.col("path")).alias("path")), ["a0", "ak"], t, ["path"])
+        step = named(edges, "from", "a0").join(level, "a0")
+        level = prune(step.select(F.col("from").alias("a0"), "ak", F.concat(F.array("a0"), F.col("path")).alias("path")), ["a0", "ak"], t, ["path"])
     return level
 
 
@@ -23,7 +24,7 @@ def path_counts(edges: DataFrame, k: int, t: int) -> DataFrame:
     """(a0, ak, paths): the least of t and the number of paths. Sums may be capped at every hop since no interior node is counted twice."""
     level = edges.select(F.col("src").alias("a0"), F.col("dst").alias("ak")).distinct().withColumn("paths", F.lit(1).cast("long"))
     for _ in range(2, k + 1):
-        step = edges.join(level, edges["dst"] == level["a0"]).select(edges["src"].alias("a0"), "ak", "paths")
+        step = named(edges, "from", "a0").join(level, "a0").select(F.col("from").alias("a0"), "ak", "paths")
         level = step.groupBy("a0", "ak").agg(F.least(F.sum("paths"), F.lit(t).cast("long")).alias("paths"))
     return level
 

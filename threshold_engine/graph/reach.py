@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .neighbours import levels
+from .neighbours import levels, named
 
 
 def k_hop_pairs(edges: DataFrame, k: int, limit: int, canonical: bool = True) -> DataFrame:
@@ -17,6 +17,7 @@ def k_hop_pairs(edges: DataFrame, k: int, limit: int, canonical: bool = True) ->
         pairs = levels(edges, k, limit).select(F.col("x").alias("a0"), F.col("y").alias("ak"))
         return pairs.orderBy("a0", "ak").limit(limit) if canonical else pairs.limit(limit)
     level = levels(edges, k - 1, limit)
-    starts = edges.join(level.select(F.col("x").alias("dst")).distinct(), "dst", "left_semi").select("src").distinct().limit(limit)
-    few = edges.join(F.broadcast(starts), "src", "left_semi")
-    return few.join(level, few["dst"] == level["x"]).select(few["src"].alias("a0"), F.col("y").alias("ak")).distinct().limit(limit)
+    last = named(edges, "a0", "x")
+    starts = last.join(level.select("x").distinct(), "x", "left_semi").select("a0").distinct().limit(limit)
+    few = last.join(F.broadcast(starts), "a0", "left_semi")
+    return few.join(level, "x").select("a0", F.col("y").alias("ak")).distinct().limit(limit)

@@ -23,7 +23,7 @@ def reach(edges: DataFrame, seeds: DataFrame, labels: list[str] | None = None, m
     for step in range(1, max_steps + 1):
         if limit is not None and found >= limit:
             break
-        new = last.join(e, last["node"] == e["src"]).select(F.col("dst").alias("node")).distinct()
+        new = last.join(e.withColumnRenamed("src", "node"), "node").select(F.col("dst").alias("node")).distinct()
         last = cut_lineage(new.join(seen, "node", "left_anti").select(F.lit(step).alias("step"), "node"))
         n = last.count()
         if not n:

@@ -16,10 +16,10 @@ def edge_set(df: DataFrame, src: str = "src", dst: str = "dst") -> DataFrame:
 
 
 def edges(spark: SparkSession, path: str, fmt: str, src: str = "src", dst: str = "dst", kind: str = "bigint", sep: str = "\t") -> DataFrame:
-    """An edge list in csv, json, orc, parquet or text (two fields a line, split at sep)."""
+    """An edge list in csv, json, orc, parquet or text (two fields a line, split at sep; other lines are left out)."""
     if fmt == "text":
         parts = F.split(F.col("value"), sep)
-        return edge_set(spark.read.text(path).select(parts[0].cast(kind).alias(src), parts[1].cast(kind).alias(dst)), src, dst)
+        return edge_set(spark.read.text(path).select(F.get(parts, 0).try_cast(kind).alias(src), F.get(parts, 1).try_cast(kind).alias(dst)), src, dst)
     read = spark.read.format(fmt)
     if fmt in ("csv", "json"):
         read = read.schema(f"{src} {kind}, {dst} {kind}").option("header", True)

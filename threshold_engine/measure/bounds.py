@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..graph.neighbours import levels
+from ..graph.neighbours import levels, named
 
 
 def check(edges: DataFrame, k: int, t: int) -> DataFrame:
@@ -14,7 +14,7 @@ def check(edges: DataFrame, k: int, t: int) -> DataFrame:
     out = None
     for hop in range(2, k + 1):
         before = levels(edges, hop - 1, t)
-        offered = edges.join(before, edges["dst"] == before["x"]).agg(F.count("*").alias("candidates"))
+        offered = named(edges, "from", "x").join(before, "x").agg(F.count("*").alias("candidates"))
         row = offered.crossJoin(levels(edges, hop, t).agg(F.count("*").alias("level_rows"))).crossJoin(e)
         row = row.select(F.lit(hop).alias("k"), "candidates", (F.col("m") * t).alias("candidate_bound"), "level_rows", (F.col("nodes") * t).alias("level_bound"))
         out = row if out is None else out.unionByName(row)
