@@ -68,7 +68,7 @@ def ring_keys(fps: DataFrame) -> DataFrame:
         head, nxt = F.shiftleft(_segment(fp, i), WIDTH), _segment(fp, i + 1)
         flips = F.filter(F.array(*[F.when(nxt.bitwiseAND(F.lit(1 << b)) == 0, nxt.bitwiseOR(F.lit(1 << b))) for b in range(WIDTH)]), lambda x: x.isNotNull())
         heads.append(_heads(i, head, F.concat(F.array(nxt), flips)))
-    return fps.select("fp", F.explode(F.concat(*heads)).alias("k")).select("k.start", "k.key", "fp")
+    return fps.select("fp", F.explode_outer(F.concat(*heads)).alias("k")).select("k.start", "k.key", "fp")
 
 
 def _differs(x: str, y: str):

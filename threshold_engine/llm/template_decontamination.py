@@ -47,20 +47,26 @@ def canonical(tokens: Column) -> Column:
     return F.split(F.when(joined.rlike("[0-9]"), numbers).otherwise(named), " ")
 
 
-def window_hashes(template: Column) -> Column:
-    """Hash of each window of WINDOW tokens, by doubling; shorter templates have none."""
-    h, width = F.transform(template, lambda x: F.xxhash64(x)), 1
+def with_windows(df: DataFrame) -> DataFrame:
+    """df with tpl, the template of `raw`, and windows, the hashes of its windows of WINDOW tokens; shorter ones have none.
+
+    Hashes of twice the width come from pairs of hashes. Each step is a column of its own, since an expression that
+    a higher-order function uses twice is also computed twice.
+    """
+    out, width = df.withColumn("tpl", canonical(F.col("raw"))), 1
+    out = out.withColumn("windows", F.transform("tpl", lambda x: F.xxhash64(x)))
     while width < WINDOW:
         step = min(width, WINDOW - width)
-        h = F.zip_with(h, F.slice(h, step + 1, F.greatest(F.size(h), F.lit(1))), lambda a, b: F.xxhash64(a, b))
+        later = F.slice("windows", F.lit(step + 1), F.greatest(F.size("windows"), F.lit(1)))
+        out = out.withColumn("windows", F.zip_with("windows", later, lambda a, b: F.xxhash64(a, b)))
         width += step
-    return F.slice(h, 1, F.greatest(F.size(template) - (WINDOW - 1), F.lit(0)))
+    return out.withColumn("windows", F.slice("windows", F.lit(1), F.greatest(F.size("windows") - (WINDOW - 1), F.lit(0))))
 
 
 def benchmark_windows(benchmark: DataFrame) -> DataFrame:
     """item_id, item_at, window, n_item (windows of the item that can match), and tokens."""
-    b = benchmark.select("item_id", marked_tokens(F.col("text")).alias("raw")).withColumn("tpl", canonical(F.col("raw")))
-    w = b.select("item_id", "raw", "tpl", F.posexplode(window_hashes(F.col("tpl"))).alias("item_at", "window"))
+    b = with_windows(benchmark.select("item_id", marked_tokens(F.col("text")).alias("raw")))
+    w = b.select("item_id", "raw", "tpl", F.posexplode_outer("windows").alias("item_at", "window")).where("window is not null")
     literal = F.size(F.filter(F.slice("tpl", F.col("item_at") + 1, WINDOW), lambda x: ~x.startswith("<")))
     return w.where(literal >= MIN_LITERALS)
 
@@ -76,7 +82,8 @@ def matches(docs: DataFrame, benchmark: DataFrame, least_cover: float = 0.5, lea
     n = bench.count()
     side = F.broadcast(keys) if n <= BROADCAST_WINDOWS else keys
     d = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), marked_tokens(F.col("text")).alias("raw"))
-    windows = d.select("doc_id", "text_hash", F.posexplode(window_hashes(canonical(F.col("raw")))).alias("at", "window"))
+    # outer: from a plain explode the optimizer infers a filter on the array's size, which would compute all of this once more
+    windows = with_windows(d).select("doc_id", "text_hash", F.posexplode_outer("windows").alias("at", "window"))
     hits = windows.join(side, "window").groupBy("doc_id", "text_hash", "item_id", (F.col("at") - F.col("item_at")).alias("shift")).agg(F.countDistinct("item_at").alias("windows"), F.min("item_at").alias("lo"), F.max("item_at").alias("hi"))
     items = bench.groupBy("item_id").agg(F.count("*").alias("item_windows"), F.first("raw").alias("item_raw"), F.first("tpl").alias("item_tpl"))
     aligned = scratch.keep(hits.join(items.select("item_id", "item_windows"), "item_id").where(F.col("windows") >= F.least(F.lit(least_windows), F.ceil(F.col("item_windows") * least_cover))))
