@@ -3,12 +3,13 @@
 Only suffixes that begin at a minimiser (least hash of GRAM words among `spread` neighbouring positions) are kept.
 Within a repeat of min_words words the first minimiser lies among its first `spread` words, so the suffixes there
 agree on min_words - spread + 1 words at least; that prefix is the sort key. Equal neighbours in that order are
-repeats, and the earliest suffix of each run stands for it. Runs on one diagonal are joined, and each is extended to
-the left and to the right word by word against the text it repeats; repeats of min_words words or more remain.
+repeats; each is set against the earliest document of its run, or, inside a document, against its predecessor there.
+What lies on one diagonal is joined, and each piece is extended to the left and to the right word by word against
+the text it repeats; repeats of min_words words or more remain.
 
 A word is what ASCII white space separates. Edge cases: texts of under min_words words have no repeat; a null text
-or doc_id takes no part; rows repeated whole count as one document; ties go to the least (doc_id, position); empty
-tables give empty results; extra columns are ignored.
+or doc_id takes no part; rows repeated whole count as one document, and of rows that share only the id each span is
+reported once; ties go to the least (doc_id, position); empty tables give empty results; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -67,13 +68,16 @@ def minimisers(h: np.ndarray, spread: int) -> np.ndarray:
 
 
 def suffix_rows(docs: DataFrame, min_words: int, spread: int) -> DataFrame:
-    """(key, doc_id, at): the suffixes at minimisers by their first min_words - spread + 1 words."""
+    """(key, doc_id, at, prev): the suffixes at minimisers by their first min_words - spread + 1 words.
+
+    prev is where the document has the same key before, or -1.
+    """
     prefix = min_words - spread + 1
 
     def run(batches):
         memory: dict[bytes, int] = {}
         for b in batches:
-            keys, ids, ats = [], [], []
+            keys, ids, ats, prevs = [], [], [], []
             for d, t in zip(b["doc_id"], b["text"]):
                 if t is None or d is None or d != d:
                     continue
@@ -81,13 +85,19 @@ def suffix_rows(docs: DataFrame, min_words: int, spread: int) -> DataFrame:
                 g = gram_hashes(h, prefix)
                 at = minimisers(h, spread)
                 at = at[at < len(g)]
-                keys.append(g[at].view(np.int64))
+                key = g[at].view(np.int64)
+                order = np.lexsort((at, key))
+                again = np.flatnonzero(key[order][1:] == key[order][:-1])
+                prev = np.full(len(at), -1, dtype=np.int32)
+                prev[order[again + 1]] = at[order[again]]
+                keys.append(key)
+                prevs.append(prev)
                 ats.append(at)
                 ids.append(np.full(len(at), d, dtype=np.int64))
             if keys:
-                yield pd.DataFrame({"key": np.concatenate(keys), "doc_id": np.concatenate(ids), "at": np.concatenate(ats).astype(np.int32)})
+                yield pd.DataFrame({"key": np.concatenate(keys), "doc_id": np.concatenate(ids), "at": np.concatenate(ats).astype(np.int32), "prev": np.concatenate(prevs)})
 
-    return docs.select("doc_id", F.col("text").cast("binary").alias("text")).mapInPandas(run, "key long, doc_id long, at int")
+    return docs.select("doc_id", F.col("text").cast("binary").alias("text")).mapInPandas(run, "key long, doc_id long, at int, prev int")
 
 
 def _diagonals(rows: DataFrame) -> DataFrame:
@@ -108,6 +118,8 @@ def _edges(docs: DataFrame, wanted: DataFrame, reach: int) -> DataFrame:
                 words = [(m.group(), m.start(), m.end()) for m in _WORD.finditer(t)]
                 for s in spans:
                     i, j = s["start"], s["end"]
+                    if j > len(words):
+                        continue  # of another row with this id
                     left, right = words[max(0, i - reach) : i], words[j : j + reach]
                     rows.append((d, i, j, [w for w, _, _ in left][::-1], [w for w, _, _ in right], [words[i][1], *(x[1] for x in left[::-1])], [words[j - 1][2], *(x[2] for x in right)]))
             yield pd.DataFrame(rows, columns=["doc_id", "start", "end", "left", "right", "starts", "ends"])
@@ -133,10 +145,13 @@ def repeats(docs: DataFrame, min_words: int = 50, spread: int = 16) -> DataFrame
     if spread + GRAM > min_words:
         raise ValueError("min_words must be at least spread + the minimiser's gram")
     scratch = Scratch(docs.sparkSession)
-    suffixes = scratch.keep(suffix_rows(docs, min_words, spread).distinct())
-    groups = scratch.keep(suffixes.groupBy("key").agg(F.min(F.struct("doc_id", "at")).alias("first"), F.count("*").alias("_n")).where("_n > 1"))
-    hit = skew_lookup(suffixes, groups, ["key"], "_n", ["doc_id", "at"]).where(F.struct("doc_id", "at") != F.col("first"))
-    rows = hit.select("doc_id", F.col("first.doc_id").alias("src_id"), (F.col("at") - F.col("first.at")).alias("shift"), "at", (F.col("at") + min_words - spread + 1).alias("end"))
+    suffixes = scratch.keep(suffix_rows(docs, min_words, spread))
+    firsts, end = suffixes.where("prev < 0"), (F.col("at") + min_words - spread + 1).alias("end")
+    groups = scratch.keep(firsts.groupBy("key").agg(F.min(F.struct("doc_id", "at")).alias("first"), F.count("*").alias("_n")).where("_n > 1"))
+    hit = skew_lookup(firsts, groups, ["key"], "_n", ["doc_id", "at"]).where(F.col("doc_id") != F.col("first.doc_id"))
+    across = hit.select("doc_id", F.col("first.doc_id").alias("src_id"), (F.col("at") - F.col("first.at")).alias("shift"), "at", end)
+    inside = suffixes.where("prev >= 0").select("doc_id", F.col("doc_id").alias("src_id"), (F.col("at") - F.col("prev")).alias("shift"), "at", end)
+    rows = across.unionByName(inside)
     runs = scratch.keep(_diagonals(rows))
     own, src = runs.select("doc_id", "start", "end"), runs.select(F.col("src_id").alias("doc_id"), (F.col("start") - F.col("shift")).alias("start"), (F.col("end") - F.col("shift")).alias("end"))
     wanted = scratch.keep(own.unionByName(src).distinct())
