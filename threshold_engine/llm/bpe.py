@@ -52,9 +52,9 @@ class WordBpe(dict):
     def __init__(self, spec: str):
         super().__init__()
         t = json.loads(spec)
-        model, pre = t["model"], t["pre_tokenizer"]["pretokenizers"]
-        names = [n["type"] for n in t["normalizer"]["normalizers"]]
-        known = names == ["NFC", "Replace", "Lowercase"] and pre[0]["pattern"] == {"Regex": _SPLIT} and pre[1]["type"] == "ByteLevel" and not pre[1]["add_prefix_space"]
+        model, pre = t["model"], (t["pre_tokenizer"] or {}).get("pretokenizers", [])
+        names = [n["type"] for n in (t["normalizer"] or {}).get("normalizers", [])]
+        known = names == ["NFC", "Replace", "Lowercase"] and len(pre) == 2 and pre[0].get("pattern") == {"Regex": _SPLIT} and pre[1]["type"] == "ByteLevel" and not pre[1]["add_prefix_space"]
         if not known or model["type"] != "BPE" or t["post_processor"] or t["decoder"] or model["unk_token"] or model["continuing_subword_prefix"]:
             raise ValueError("the tokenizer file declares steps that are not covered")
         self.vocab: dict[str, int] = model["vocab"]

@@ -58,7 +58,7 @@ class Layout:
         out = [(role, _text(record.get(f))) for f, role in self.single if f in record and f not in self.join]
         if self.join:
             parts = [_text(record[f]) for f in self.join if record.get(f)]
-            out.insert(len([1 for _, r in out if r == "system"]), ("user", "\n\n".join(parts)))
+            out.insert(sum(r == "system" for r, _ in out), ("user", "\n\n".join(parts)))
         if self.many:
             items = list(record.get(self.many) or ())
             if self.order:
