@@ -77,7 +77,7 @@ def pick_buckets(docs: list[np.ndarray], toxic: np.ndarray, least_docs: int = 3,
     return chosen.astype(np.int32), lift[chosen]
 
 
-def fit(docs: list[np.ndarray], toxic: np.ndarray, rounds: int = 300, rate: float = 0.1, ridge: float = 1e-3) -> CumulativeLink:
+def fit(docs: list[np.ndarray], toxic: np.ndarray, rounds: int = 300, rate: float = 0.1, ridge: float = 1e-4) -> CumulativeLink:
     """Proportional-odds fit by Adam on all rows at once."""
     if not toxic.any() or toxic.all():
         return CumulativeLink(np.empty(0, np.int32), np.empty(0), np.full(GRADES - 1, 40.0))
@@ -130,7 +130,7 @@ def fit_on(docs: DataFrame, labels: DataFrame, max_fit: int = MAX_FIT) -> Cumula
     return fit([np.frombuffer(x, dtype=np.int32) for _, _, x in got], np.array([t > 0 for _, t, _ in got], dtype=bool))
 
 
-def score(docs: DataFrame, model: CumulativeLink, cut: float = 0.5) -> DataFrame:
+def score(docs: DataFrame, model: CumulativeLink, cut: float = 0.4) -> DataFrame:
     """doc_id, p_toxic, p_severe, expected_severity, severity (nearest grade) and toxic for every row of docs (doc_id, text)."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
