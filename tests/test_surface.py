@@ -32,6 +32,7 @@ def test_round_trips(spark, tmp_path):
     sinks.write(e, f"{tmp_path}/out", partition_by=["src"])
     assert spark.read.parquet(f"{tmp_path}/out").count() == 4
     assert sinks.cut_lineage(e).count() == 4
+    assert sinks.clear_work(spark) >= 1 and sinks.clear_work(spark) == 0
 
 
 def test_sql_front_end(spark):

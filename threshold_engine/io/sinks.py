@@ -32,13 +32,26 @@ def work_folder(spark) -> str:
     return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_work"
 
 
+_written: list[str] = []
+
+
 def cut_lineage(df: DataFrame) -> DataFrame:
     """df as a Parquet table in the shared folder: later plans start there, and lost executors don't matter."""
     path = f"{work_folder(df.sparkSession)}/hop-{uuid.uuid4().hex}"
+    _written.append(path)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def clear_work(spark) -> int:
+    """Delete what cut_lineage has written in this process, once no result reads it any more; gives the number of tables."""
+    jvm, n = spark.sparkContext._jvm, len(_written)
+    while _written:
+        path = jvm.org.apache.hadoop.fs.Path(_written.pop())
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    return n
+
+
 def stream_to(df: DataFrame, name: str | None = None, each=None, mode: str = "append", checkpoint: str | None = None, watch: bool = False):
     """Start a query into a memory table or a function of (batch, id); by default over what is there, then stop."""
     out = df.writeStream.outputMode(mode)
