@@ -7,6 +7,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..io.ship import ship_package
 from ..model.query import ConjunctiveQuery
 from ..plan.compile import natural_join, to_df
 from ..plan.planner import plan_full
@@ -122,6 +123,7 @@ def alias_table(df: DataFrame, item: str, weight: str, bucket: str, kind: str =
         own = pdf[item].to_numpy()
         return pd.DataFrame({"bucket": pdf[bucket].to_numpy(), "slot": np.arange(len(pdf)), "item": own, "prob": p, "other": own[a]})
 
+    ship_package(df.sparkSession)
     return df.select(bucket, item, weight).groupBy(bucket).applyInPandas(run, f"bucket long, slot long, item {kind}, prob double, other {kind}")
 
 

@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructType
 from pyspark.sql.udtf import AnalyzeResult, SkipRestOfInputTableException
 
+from ..io.ship import ship_package
+
 
 class PruneRows:
     """prune_rows(t, TABLE(r) PARTITION BY x ORDER BY y): the first t rows of each partition; the rest is not read."""
@@ -28,6 +30,7 @@ class PruneRows:
 
 def register(spark: SparkSession) -> None:
     """prune_rows as a SQL table function, count_upto and within_bounds as SQL functions."""
+    ship_package(spark)
     spark.udtf.register("prune_rows", F.udtf(PruneRows))
     spark.udf.register("count_upto", count_upto)
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION within_bounds(n BIGINT, lo BIGINT, hi BIGINT) RETURNS BOOLEAN RETURN n >= lo AND (hi IS NULL OR n <= hi)")
@@ -35,6 +38,7 @@ def register(spark: SparkSession) -> None:
 
 def prune_with_udtf(df: DataFrame, keys: list[str], witness: list[str], t: int) -> DataFrame:
     spark = df.sparkSession
+    ship_package(spark)
     spark.udtf.register("prune_rows", F.udtf(PruneRows))
     view = f"prune_input_{abs(hash(tuple(df.columns))) % 10**8}_{id(df)}"
     df.createOrReplaceTempView(view)
