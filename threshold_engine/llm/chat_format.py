@@ -21,6 +21,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .shared import ship_package
+
 START, END = "<|im_start|>", "<|im_end|>"
 _OPEN, _BROKEN = re.compile(r"<(\\*)\|"), re.compile(r"<\\(\\*)\|")
 _PLAIN_ROLE = re.compile(r"[A-Za-z0-9_-]+")
@@ -157,6 +159,7 @@ def format_records(records: DataFrame, layouts=LAYOUTS) -> DataFrame:
                 rows.append((h, layout and layout.name, text, [{"start": s, "end": e} for s, e in mask]))
             yield pd.concat([b[["conv_id"]].reset_index(drop=True), pd.DataFrame(rows, columns=["fingerprint", "layout", "formatted", "loss_mask"])], axis=1)
 
+    ship_package(records.sparkSession)
     return records.select("conv_id", "record").mapInPandas(run, _SHAPE)
 
 
@@ -177,6 +180,7 @@ def read_back(formatted: DataFrame) -> DataFrame:
                 rows.append((len(turns), sha("".join(f"{r}\n{t}\n" for r, t in turns)), len(loss), sha(loss), len(text)))
             yield pd.concat([b[["conv_id"]].reset_index(drop=True), pd.DataFrame(rows, columns=["n_turns", "turns_sha256", "loss_chars", "loss_sha256", "formatted_chars"])], axis=1)
 
+    ship_package(formatted.sparkSession)
     return formatted.select("conv_id", "formatted", "loss_mask").mapInPandas(run, "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long")
 
 

@@ -23,7 +23,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import Scratch
+from .shared import Scratch, ship_package
 
 BUCKETS, MAX_FIT, GRADES = 1 << 18, 6000, 3
 _WORD = re.compile(r"[^\W\d_]+")
@@ -132,6 +132,7 @@ def fit_on(docs: DataFrame, labels: DataFrame, max_fit: int = MAX_FIT) -> Cumula
 
 def score(docs: DataFrame, model: CumulativeLink, cut: float = 0.4) -> DataFrame:
     """doc_id, p_toxic, p_severe, expected_severity, severity (nearest grade) and toxic for every row of docs (doc_id, text)."""
+    ship_package(docs.sparkSession)
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):

@@ -20,6 +20,8 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .shared import ship_package
+
 KINDS = ("assign", "access", "hex", "novel")
 # The base patterns.
 _ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
@@ -98,6 +100,7 @@ def scan(docs: DataFrame, min_bits: float = MIN_BITS) -> DataFrame:
             found = [all_spans(t, novelty, min_bits) for t in b["text"]]
             yield pd.DataFrame({"doc_id": b["doc_id"], "base": [put(x) for x, _ in found], "spans": [put(y) for _, y in found]})
 
+    ship_package(docs.sparkSession)
     span = "array<struct<kind: string, start: long, end: long>>"
     return docs.select("doc_id", "text").mapInPandas(run, f"doc_id long, base {span}, spans {span}")
 
@@ -117,6 +120,7 @@ def mask(docs: DataFrame, min_bits: float = MIN_BITS) -> DataFrame:
             out.append(t if not parts else "".join(parts) + t[at:])
         return pd.Series(out, dtype=object)
 
+    ship_package(docs.sparkSession)
     out = docs.withColumn("text", masked("text"))
     return out.withColumn("n_chars", F.length("text").cast(dict(docs.dtypes)["n_chars"])) if "n_chars" in docs.columns else out
 

@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import Scratch, components, skew_lookup
+from .shared import Scratch, components, ship_package, skew_lookup
 
 BITS, SEGMENTS, SEED = 64, 4, 42
 WIDTH = BITS // SEGMENTS
@@ -49,6 +49,7 @@ def fingerprints(docs: DataFrame, shingle: int = 3) -> DataFrame:
         for b in batches:
             yield pd.DataFrame({"doc_id": b["doc_id"], "fp": pd.Series([fingerprint(t, shingle) for t in b["text"]], dtype="int64")})
 
+    ship_package(docs.sparkSession)
     return docs.select("doc_id", F.col("text").cast("binary").alias("text")).mapInPandas(run, "doc_id long, fp long")
 
 
