@@ -248,6 +248,25 @@ def test_sparse_suffixes_against_brute_force(spark):
     assert sparse_suffix.repeats(twice).where("doc_id <> kept_doc_id").count() == 0
 
 
+def test_sparse_suffixes_with_a_poor_first_holder(spark):
+    """The earliest holder of each core shares only 35 to 49 words; later documents share 50 or more with each other."""
+    rnd = random.Random(9)
+    texts = []
+    for i in range(12):
+        w = words(rnd, 64).split()
+        cut = rnd.randint(0, 20)
+        part = " ".join(w[cut : cut + rnd.randint(36, 44)])
+        texts += [f"{words(rnd, 20)} {part} {words(rnd, 20)}", f"{words(rnd, 9)} {' '.join(w)} {words(rnd, 9)}", f"{words(rnd, 5)} {' '.join(w[:55])} {words(rnd, 5)}", f"{' '.join(w[9:])}"]
+    want = {d: h for d, h in brute_repeats(enumerate(texts), 50).items() if h}
+    got: dict[int, set] = {}
+    for r in sparse_suffix.repeats(frame(spark, texts)).collect():
+        t = texts[r["doc_id"]]
+        assert t[r["start"] : r["end"]].split() == texts[r["kept_doc_id"]][r["kept_start"] : r["kept_end"]].split()
+        first = len(t[: r["start"]].split())
+        got.setdefault(r["doc_id"], set()).update(range(first, first + r["n_words"]))
+    assert set(got) == set(want) and all(want[d] <= got[d] for d in want)
+
+
 def test_html_main_text(spark):
     model = html_blocks.trained()
     pages, labels = html_blocks.training_set(150, 77)

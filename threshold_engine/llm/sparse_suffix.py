@@ -5,7 +5,9 @@ Within a repeat of min_words words the first minimiser lies among its first `spr
 agree on min_words - spread + 1 words at least; that prefix is the sort key. Equal neighbours in that order are
 repeats; each is set against the earliest document of its run, or, inside a document, against its predecessor there.
 What lies on one diagonal is joined, and each piece is extended to the left and to the right word by word against
-the text it repeats; repeats of min_words words or more remain.
+the text it repeats; repeats of min_words words or more remain. Where a piece is short and further documents hold its
+core, all holders are compared by whole windows of min_words words around it, so no repeat is lost to an earliest
+holder that shares only the core.
 
 A word is what ASCII white space separates. Edge cases: texts of under min_words words have no repeat; a null text
 or doc_id takes no part; rows repeated whole count as one document, and of rows that share only the id each span is
@@ -108,25 +110,33 @@ def _diagonals(rows: DataFrame) -> DataFrame:
     return rows.withColumn("_gap", gap).withColumn("_run", F.sum("_gap").over(line)).groupBy(*on, "_run").agg(F.min("at").alias("start"), F.max("end").alias("end")).drop("_run")
 
 
-def _edges(docs: DataFrame, wanted: DataFrame, reach: int) -> DataFrame:
-    """For wanted (doc_id, start, end): up to `reach` words before start and after end, and code points of every boundary in reach."""
+def _places(docs: DataFrame, wanted: DataFrame, min_words: int, reach: int) -> DataFrame:
+    """What wanted (doc_id, spans, ats) asks of the texts, read once.
+
+    For each span (start, end) in words: up to `reach` words before and after it, and the code points of every boundary
+    in reach. For each suffix in ats: the windows of min_words words whose first minimiser it can be, by hash.
+    """
 
     def run(batches):
+        memory: dict[bytes, int] = {}
         for b in batches:
             rows = []
-            for d, t, spans in zip(b["doc_id"], b["text"], b["spans"]):
+            for d, t, spans, ats in zip(b["doc_id"], b["text"], b["spans"], b["ats"]):
                 words = [(m.group(), m.start(), m.end()) for m in _WORD.finditer(t)]
-                for s in spans:
+                for s in spans if spans is not None else ():
                     i, j = s["start"], s["end"]
                     if j > len(words):
                         continue  # of another row with this id
                     left, right = words[max(0, i - reach) : i], words[j : j + reach]
-                    rows.append((d, i, j, [w for w, _, _ in left][::-1], [w for w, _, _ in right], [words[i][1], *(x[1] for x in left[::-1])], [words[j - 1][2], *(x[2] for x in right)]))
-            yield pd.DataFrame(rows, columns=["doc_id", "start", "end", "left", "right", "starts", "ends"])
+                    rows.append((d, i, j, None, [w for w, _, _ in left][::-1], [w for w, _, _ in right], [words[i][1], *(x[1] for x in left[::-1])], [words[j - 1][2], *(x[2] for x in right)]))
+                if ats is not None and len(ats):
+                    h = gram_hashes(word_hashes([w.encode() for w, _, _ in words], memory), min_words)
+                    for i in sorted({i for a in ats for i in range(max(0, a - reach + 1), min(a + 1, len(h)))}):
+                        rows.append((d, i, i + min_words, int(h[i].view(np.int64)), None, None, [words[i][1]], [words[i + min_words - 1][2]]))
+            yield pd.DataFrame(rows, columns=["doc_id", "start", "end", "window", "left", "right", "starts", "ends"]).astype({"window": "Int64"})
 
-    spans = wanted.groupBy("doc_id").agg(F.collect_set(F.struct("start", "end")).alias("spans"))
-    texts = docs.where("doc_id is not null and text is not null").select("doc_id", "text").join(spans, "doc_id")
-    return texts.mapInPandas(run, "doc_id long, start int, end int, left array<string>, right array<string>, starts array<long>, ends array<long>").dropDuplicates(["doc_id", "start", "end"])
+    texts = docs.where("doc_id is not null and text is not null").select("doc_id", "text").join(wanted, "doc_id")
+    return texts.mapInPandas(run, "doc_id long, start int, end int, window long, left array<string>, right array<string>, starts array<long>, ends array<long>")
 
 
 def _common(a: str, b: str):
@@ -149,13 +159,18 @@ def repeats(docs: DataFrame, min_words: int = 50, spread: int = 16) -> DataFrame
     firsts, end = suffixes.where("prev < 0"), (F.col("at") + min_words - spread + 1).alias("end")
     groups = scratch.keep(firsts.groupBy("key").agg(F.min(F.struct("doc_id", "at")).alias("first"), F.count("*").alias("_n")).where("_n > 1"))
     hit = skew_lookup(firsts, groups, ["key"], "_n", ["doc_id", "at"]).where(F.col("doc_id") != F.col("first.doc_id"))
-    across = hit.select("doc_id", F.col("first.doc_id").alias("src_id"), (F.col("at") - F.col("first.at")).alias("shift"), "at", end)
+    hit = scratch.keep(hit.select("doc_id", F.col("first.doc_id").alias("src_id"), (F.col("at") - F.col("first.at")).alias("shift"), "at", end, "key", "_n"))
+    across = hit.drop("key", "_n")
     inside = suffixes.where("prev >= 0").select("doc_id", F.col("doc_id").alias("src_id"), (F.col("at") - F.col("prev")).alias("shift"), "at", end)
     rows = across.unionByName(inside)
     runs = scratch.keep(_diagonals(rows))
+    short = runs.where(F.col("end") - F.col("start") < min_words)
+    unsure = hit.where("_n > 2").alias("h").join(short.alias("s"), ["doc_id", "src_id", "shift"]).where("h.at >= s.start and h.end <= s.end").groupBy("key").agg(F.first("_n").alias("_n"))
+    asked = skew_lookup(firsts, scratch.keep(unsure), ["key"], "_n", ["doc_id", "at"]).groupBy("doc_id").agg(F.collect_set("at").alias("ats"))
     own, src = runs.select("doc_id", "start", "end"), runs.select(F.col("src_id").alias("doc_id"), (F.col("start") - F.col("shift")).alias("start"), (F.col("end") - F.col("shift")).alias("end"))
-    wanted = scratch.keep(own.unionByName(src).distinct())
-    edges = scratch.keep(_edges(docs, wanted, spread))
+    wanted = own.unionByName(src).groupBy("doc_id").agg(F.collect_set(F.struct("start", "end")).alias("spans"))
+    places = scratch.keep(_places(docs, wanted.join(asked, "doc_id", "full"), min_words, spread))
+    edges = places.where("window is null").dropDuplicates(["doc_id", "start", "end"])
     named = lambda p: edges.select(*[F.col(c).alias(f"{p}{c}") for c in edges.columns])
     sides = wanted_count(runs)
     a = runs.withColumns({"s_start": F.col("start") - F.col("shift"), "s_end": F.col("end") - F.col("shift")})
@@ -164,7 +179,22 @@ def repeats(docs: DataFrame, min_words: int = 50, spread: int = 16) -> DataFrame
     y = skew_lookup(x, users, ["src_id", "s_start", "s_end"], "_n", ["doc_id", "start"])
     out = y.withColumns({"l": _common("a_left", "b_left"), "r": _common("a_right", "b_right")}).withColumn("n_words", F.col("end") - F.col("start") + F.col("l") + F.col("r")).where(F.col("n_words") >= min_words)
     at = lambda c, i: F.get(F.col(c), F.col(i))
-    return out.select("doc_id", at("a_starts", "l").alias("start"), at("a_ends", "r").alias("end"), "n_words", F.col("src_id").alias("kept_doc_id"), at("b_starts", "l").alias("kept_start"), at("b_ends", "r").alias("kept_end")).distinct()
+    found = out.select("doc_id", at("a_starts", "l").alias("start"), at("a_ends", "r").alias("end"), "n_words", F.col("src_id").alias("kept_doc_id"), at("b_starts", "l").alias("kept_start"), at("b_ends", "r").alias("kept_end"))
+    return found.unionByName(_by_windows(scratch, places.where("window is not null"))).distinct()
+
+
+def _by_windows(scratch: Scratch, windows: DataFrame) -> DataFrame:
+    """Repeats from whole windows: for cores that the earliest holder shares without sharing enough around them."""
+    w = windows.select("doc_id", F.col("start").alias("at"), "end", "window", F.col("starts")[0].alias("cs"), F.col("ends")[0].alias("ce"))
+    groups = scratch.keep(w.groupBy("window").agg(F.min(F.struct("doc_id", "at", "cs", "ce")).alias("first"), F.count("*").alias("_n")).where("_n > 1"))
+    hit = skew_lookup(w, groups, ["window"], "_n", ["doc_id", "at"]).where(F.col("doc_id") != F.col("first.doc_id"))
+    on = ["doc_id", "src_id", "shift"]
+    rows = hit.select("doc_id", F.col("first.doc_id").alias("src_id"), (F.col("at") - F.col("first.at")).alias("shift"), "at", "end", "cs", "ce", F.col("first.cs").alias("scs"), F.col("first.ce").alias("sce"))
+    line = Window.partitionBy(*on).orderBy("at")
+    gap = F.coalesce(F.col("at") > F.lag("end").over(line), F.lit(True)).cast("int")
+    run = rows.withColumn("_gap", gap).withColumn("_run", F.sum("_gap").over(line)).groupBy(*on, "_run")
+    least = run.agg(F.min("cs").alias("start"), F.max("ce").alias("end"), (F.max("end") - F.min("at")).alias("n_words"), F.min("scs").alias("kept_start"), F.max("sce").alias("kept_end"))
+    return least.select("doc_id", "start", "end", "n_words", F.col("src_id").alias("kept_doc_id"), "kept_start", "kept_end")
 
 
 def wanted_count(runs: DataFrame) -> DataFrame:
