@@ -125,21 +125,22 @@ def clean(docs: DataFrame, **limits) -> DataFrame:
     d = docs.withColumn("_t", F.xxhash64("text"))
     same = lambda x: d["doc_id"].eqNullSafe(x["doc_id"]) & (d["_t"] == x["text_hash"]) & d["source"].eqNullSafe(x["source"])
     todo = scratch.keep(gone.withColumn("removed", F.lit(None).cast("array<long>")).unionByName(cut))
-    left = d.join(todo, same(todo), "left").where(todo["text_hash"].isNull() | todo["removed"].isNotNull()).select(*[d[c] for c in names], "removed")
+    # always the shuffled form: what has to be cut grows with the documents, and so does the plan's cost, at every size
+    left = d.join(todo.hint("merge"), same(todo), "left").where(todo["text_hash"].isNull() | todo["removed"].isNotNull()).select(*[d[c] for c in names], "removed")
 
     @F.pandas_udf("string")
     def without(text: pd.Series, removed: pd.Series) -> pd.Series:
         out = []
         for t, r in zip(text, removed):
-            gone = set(r)
-            out.append("\n".join(x for x in (t or "").split("\n") if (k := line_key(x))[1] == 0 or k[0] not in gone))
-        return pd.Series(out)
+            gone = () if r is None else set(r)
+            out.append(None if r is None else "\n".join(x for x in (t or "").split("\n") if (k := line_key(x))[1] == 0 or k[0] not in gone))
+        return pd.Series(out, dtype=object)
 
-    plain = left.where("removed is null").drop("removed")
-    cutted = left.where("removed is not null").withColumn("text", without("text", "removed")).drop("removed")
+    cut_here = F.col("removed").isNotNull()  # only these texts travel to Python
+    out = left.withColumn("_cut", without(F.when(cut_here, F.col("text")), "removed")).withColumn("text", F.when(cut_here, F.col("_cut")).otherwise(F.col("text")))
     if "n_chars" in names:
-        cutted = cutted.withColumn("n_chars", F.length("text").cast(dict(docs.dtypes)["n_chars"]))
-    return plain.unionByName(cutted.select(*names))
+        out = out.withColumn("n_chars", F.when(cut_here, F.length("text").cast(dict(docs.dtypes)["n_chars"])).otherwise(F.col("n_chars")))
+    return out.select(*names)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
