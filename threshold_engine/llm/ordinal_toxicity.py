@@ -126,7 +126,7 @@ def fit_on(docs: DataFrame, labels: DataFrame, max_fit: int = MAX_FIT) -> Cumula
             yield pd.DataFrame({"doc_id": b["doc_id"], "toxic": b["toxic"], "x": [features(t, memory).tobytes() for t in b["text"]]})
 
     rows = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("doc_id", "text", "toxic").mapInPandas(run, "doc_id long, toxic int, x binary")
-    got = sorted(((r["doc_id"], r["toxic"], bytes(r["x"])) for r in rows.toLocalIterator()), key=lambda r: (r[0], r[2]))
+    got = sorted(((r["doc_id"], r["toxic"], bytes(r["x"])) for r in rows.collect()), key=lambda r: (r[0], r[2]))
     return fit([np.frombuffer(x, dtype=np.int32) for _, _, x in got], np.array([t > 0 for _, t, _ in got], dtype=bool))
 
 
