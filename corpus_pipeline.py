@@ -1,7 +1,7 @@
 """The corpus pipeline: five stages over `documents`, each written as Parquet and read again as the next one's input.
 
 1. quality rules: boilerplate lines go, rejected documents go
-2. near duplicates: one document of each group stays
+2. near duplicates: one document stays of each group linked by a Jaccard similarity of 0.8 or more over five-word shingles
 3. benchmark decontamination: documents that hold a benchmark item go
 4. secret scans: secrets are masked in the text
 5. BPE encoding: the ids of every kept document
@@ -13,7 +13,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from threshold_engine.llm import bpe, line_quality, secret_scan, simhash, template_decontamination
+from threshold_engine.llm import bpe, line_quality, near_copies, secret_scan, template_decontamination
 from threshold_engine.llm.shared import Scratch
 
 
@@ -22,7 +22,7 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return simhash.keep_one(docs)
+    return near_copies.keep_one(docs)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -1,0 +1,130 @@
+"""Near copies: documents whose sets of word shingles have a Jaccard similarity of LEAST or more, and what they connect.
+
+Candidates share a band: ROWS minima of seeded hashes over the set, BANDS times. A pair of similarity s shares none
+with a chance of (1 - s^ROWS)^BANDS, under 5 in 10^8 at 0.8 and less above. Every candidate that could join two
+groups is then compared exactly, by the sets themselves.
+
+Edge cases: a text of fewer words than a shingle has one shingle, all its words; null and wordless texts have the
+empty set and are one group; rows without an id never name a group unless none of it has an id; repeated rows are
+one document; an empty table gives an empty result; further columns pass through.
+"""
+
+from __future__ import annotations
+
+import numpy as np
+import pandas as pd
+import xxhash
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from .shared import Scratch, components, ship_package, skew_lookup
+from .sparse_suffix import gram_hashes, word_hashes
+
+SHINGLE, LEAST, BANDS, ROWS = 5, 0.8, 32, 4
+_CHUNK = 4096
+_FACTORS, _MASKS = np.random.default_rng(42).integers(0, 1 << 64, (2, BANDS * ROWS, 1), dtype=np.uint64)
+_FACTORS |= np.uint64(1)
+
+
+def shingle_set(text: bytes | None, shingle: int, memory: dict[bytes, int]) -> np.ndarray:
+    """Sorted hashes of the distinct lower-cased (A-Z) shingles; words are split at ASCII white space."""
+    h = word_hashes((text or b"").lower().split(), memory)
+    return np.unique(gram_hashes(h, min(shingle, len(h)))) if len(h) else h
+
+
+def node_of(s: np.ndarray) -> int:
+    """Signed hash of a set: its name."""
+    return int(np.uint64(xxhash.xxh64_intdigest(s.tobytes())).view(np.int64)) if len(s) else 0
+
+
+def band_keys(s: np.ndarray) -> np.ndarray:
+    if not len(s):
+        return np.empty(0, dtype=np.int64)
+    least = np.min([((s[i : i + _CHUNK] ^ _MASKS) * _FACTORS).min(1) for i in range(0, len(s), _CHUNK)], axis=0)
+    tied = np.c_[np.arange(BANDS, dtype=np.uint64), least.reshape(BANDS, ROWS)]
+    return np.array([xxhash.xxh64_intdigest(x.tobytes()) for x in tied], dtype=np.uint64).view(np.int64)
+
+
+def _binary(docs: DataFrame) -> DataFrame:
+    return docs.select("doc_id", F.col("text").cast("binary").alias("text"))
+
+
+def profiles(docs: DataFrame, shingle: int) -> DataFrame:
+    """(doc_id, node, n, keys) for every row: the set's name, its size and its bands."""
+
+    def run(batches):
+        memory: dict[bytes, int] = {}
+        for b in batches:
+            sets = [shingle_set(t, shingle, memory) for t in b["text"]]
+            yield pd.DataFrame({"doc_id": b["doc_id"], "node": pd.Series([node_of(s) for s in sets], dtype="int64"), "n": pd.Series([len(s) for s in sets], dtype="int32"), "keys": [band_keys(s) for s in sets]})
+
+    ship_package(docs.sparkSession)
+    return _binary(docs).mapInPandas(run, "doc_id long, node long, n int, keys array<long>")
+
+
+def sets_of(docs: DataFrame, shingle: int) -> DataFrame:
+    """(node, items) for every row of docs."""
+
+    def run(batches):
+        memory: dict[bytes, int] = {}
+        for b in batches:
+            sets = [shingle_set(t, shingle, memory) for t in b["text"]]
+            yield pd.DataFrame({"node": pd.Series([node_of(s) for s in sets], dtype="int64"), "items": [s.view(np.int64) for s in sets]})
+
+    return _binary(docs).mapInPandas(run, "node long, items array<long>")
+
+
+def _similar(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
+    """The pairs (x, y) of nodes whose sets have a similarity of `least` or more."""
+    side = lambda c: sets.select(F.col("node").alias(c), F.col("items").alias(f"i{c}"))
+    both = pairs.join(side("x"), "x").join(side("y"), "y").withColumn("c", F.size(F.array_intersect("ix", "iy")))
+    return both.where(F.col("c") / (F.size("ix") + F.size("iy") - F.col("c")) >= least).select("x", "y")
+
+
+def link_nodes(scratch: Scratch, docs: DataFrame, nodes: DataFrame, shingle: int, least: float) -> DataFrame:
+    """(node, label) for the nodes (node, least, n, keys) that have a partner: connected components.
+
+    As with fingerprints, a band's members are first set against its least member; then, in each band, members
+    outside its most frequent label against all members of other labels.
+    """
+    rows = nodes.select(F.explode("keys").alias("key"), "node", "n")
+    buckets = scratch.keep(rows.groupBy("key").agg(F.min(F.struct("node", "n")).alias("head"), F.count("*").alias("_n")).where("_n > 1"))
+    member = scratch.keep(skew_lookup(rows, buckets, ["key"], "_n", ["node"]))
+    asked = member.select("node").distinct().join(nodes, "node").select(F.col("least").alias("doc_id"))
+    texts = docs.join(asked.where("doc_id is not null").distinct().hint("merge"), "doc_id", "left_semi").unionByName(docs.where("doc_id is null"))
+    sets = scratch.keep(sets_of(texts, shingle).dropDuplicates(["node"]))
+    sized = lambda x, y: F.least(x, y) >= least * F.greatest(x, y) - 1e-6
+    heads = member.where((F.col("node") != F.col("head.node")) & sized(F.col("n"), F.col("head.n"))).select(F.col("node").alias("x"), F.col("head.node").alias("y")).distinct()
+    folded = scratch.keep(components(scratch, _similar(heads, sets, least).toDF("u", "v")))
+    labelled = scratch.keep(member.select("key", "_n", "node", "n").join(folded, "node", "left").withColumn("label", F.coalesce("label", "node")))
+    by_label = labelled.groupBy("key", "label").agg(F.count("*").alias("c"), F.first("_n").alias("_n"))
+    mixed = scratch.keep(by_label.groupBy("key").agg(F.max_by("label", F.struct("c", "label")).alias("top"), F.count("*").alias("labels"), F.first("_n").alias("_n")).where("labels > 1"))
+    there = scratch.keep(skew_lookup(labelled.drop("_n"), mixed, ["key"], "_n", ["node"]))
+    few = there.where("label <> top").select("key", F.col("node").alias("x"), F.col("label").alias("lx"), F.col("n").alias("nx"))
+    rest = few.join(there.select("key", F.col("node").alias("y"), F.col("label").alias("ly"), F.col("n").alias("ny")), "key").where((F.col("lx") != F.col("ly")) & sized(F.col("nx"), F.col("ny")))
+    pairs = rest.select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct()
+    name = lambda c: folded.select(F.col("node").alias(c), F.col("label").alias(f"l{c}"))
+    second = _similar(pairs, sets, least).join(name("x"), "x", "left").join(name("y"), "y", "left").select(F.coalesce("lx", "x").alias("u"), F.coalesce("ly", "y").alias("v")).distinct()
+    merged = scratch.keep(components(scratch, second))
+    out = folded.unionByName(merged.join(folded, "node", "left_anti"))
+    return out.join(merged.select(F.col("node").alias("label"), F.col("label").alias("_to")), "label", "left").select("node", F.coalesce("_to", "label").alias("label"))
+
+
+def keep_one(docs: DataFrame, shingle: int = SHINGLE, least: float = LEAST) -> DataFrame:
+    """docs with one row of each component: that of its least doc_id. Of a component without any id one row stays."""
+    scratch = Scratch(docs.sparkSession)
+    rows = scratch.keep(profiles(docs, shingle))
+    nodes = scratch.keep(rows.groupBy("node").agg(F.min("doc_id").alias("least"), F.first("n").alias("n"), F.first("keys").alias("keys"), F.count("*").alias("_n")))
+    labels = scratch.keep(link_nodes(scratch, docs, nodes, shingle, least))
+    own = nodes.select("node", "least", "_n").join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+    named = scratch.keep(own.join(own.groupBy("label").agg(F.min("least").alias("component_id"), F.min("node").alias("first")), "label").select("node", "_n", "component_id", "first"))
+    found = scratch.keep(skew_lookup(rows.select("doc_id", "node"), named, ["node"], "_n", ["doc_id"]))
+    out = docs.join(found.where("component_id <> doc_id").select("doc_id").distinct(), "doc_id", "left_anti").where(F.col("doc_id").isNotNull()).select(*docs.columns)
+    if found.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").limit(1).count():
+        out = out.dropDuplicates(["doc_id"])
+    if found.where("doc_id is null").limit(1).count():
+        name = F.pandas_udf(lambda s: pd.Series([node_of(shingle_set(t, shingle, {})) for t in s], dtype="int64"), "long")
+        loose = found.where("component_id is null and node = first").select(F.col("node").alias("_node")).distinct()
+        anon = docs.where("doc_id is null").withColumn("_node", name(F.col("text").cast("binary")))
+        out = out.unionByName(anon.join(loose, "_node", "left_semi").dropDuplicates(["_node"]).select(*docs.columns))
+    return out
