@@ -102,3 +102,12 @@ select doc_id, cast(start as bigint) as start, cast("end" as bigint) as "end", c
        cast(kept_start as bigint) as kept_start, occurrences
 from ranked where not (doc_id = kept_doc_id and start = kept_start)
 """
+
+
+def every_line(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The query without a floor: every repeated line with a word."""
+    return repeated_units(spark.read.parquet(f"{sf_dir}/documents.parquet"), min_words=1)
+
+
+#: As above, for lines of every length.
+ORACLE_EVERY_LINE = ORACLE.replace(" where n_words >= 8", "")

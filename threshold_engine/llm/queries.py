@@ -10,6 +10,7 @@ QUERIES = {
     "op3_ordinal_toxicity": ordinal_toxicity.query,
     "op4_template_decontamination": template_decontamination.query,
     "op5_line_dedup": line_dedup.query,
+    "op5_line_dedup_every_line": line_dedup.every_line,
     "op6_recurrent_block_labeller": html_blocks.query,
     "op7_sparse_suffix_dedup": sparse_suffix.query,
     "op8_bpe_round_trip": bpe.query,
@@ -17,4 +18,4 @@ QUERIES = {
     "op10_novelty_secret_scan": secret_scan.query,
 }
 
-ORACLES = {"op5_line_dedup": line_dedup.ORACLE, "op9_chat_schema_format": chat_format.ORACLE}
+ORACLES = {"op5_line_dedup": line_dedup.ORACLE, "op5_line_dedup_every_line": line_dedup.ORACLE_EVERY_LINE, "op9_chat_schema_format": chat_format.ORACLE}
