@@ -51,7 +51,11 @@ for _k in (1, 2, 3, 4, 6, 8, 10):
 for _k in (1, 2, 3):
     workload(f"q1_reach_dense_k{_k}", _q1_sql(_k) if _k < 3 else None)(lambda s, d, k=_k: q1(s, d, k))
     workload(f"q2_neighbour_dense_k{_k}", _q2_sql(_k, graph="follow") if _k < 3 else None)(lambda s, d, k=_k: q2(s, d, k, graph="follow"))
+for _k in (4, 6, 8, 10):
+    workload(f"q1_reach_dense_k{_k}")(lambda s, d, k=_k: q1(s, d, k))
+    workload(f"q2_neighbour_dense_k{_k}")(lambda s, d, k=_k: q2(s, d, k, graph="follow"))
 for _how in HOWS[:4]:
+    workload(f"q2_neighbour_dense_{_how}")(lambda s, d, how=_how: q2(s, d, 3, graph="follow", how=how))
     workload(f"q2_neighbour_{_how}", _q2_sql(3))(lambda s, d, how=_how: q2(s, d, 3, how=how))
 workload("q3_path_k1", _q3_sql(1, 1, graph="hot"))(lambda s, d: q3(s, d, 1, 1, "hot"))
 workload("q3_path_k2", _q3_sql(2, 2))(lambda s, d: q3(s, d, 2, 2))
@@ -113,6 +117,24 @@ def join_triangle(spark, sf_dir):
 
 @workload("join_self_k", f"with g as materialized {FOLLOW_HOT} select a.src as x, c.dst as y, count(*) as walks from g a join g b on a.dst = b.src join g c on b.dst = c.src group by 1, 2")
 def join_self_k(spark, sf_dir):
-    e = follow_hot(spark, sf_dir)
+    return _walks(follow_hot(spark, sf_dir))
+
+
+def _walks(e):
     a, b, c = (e.select(F.col("src").alias(f"s{i}"), F.col("dst").alias(f"d{i}")) for i in range(3))
     return a.join(b, F.col("d0") == F.col("s1")).join(c, F.col("d1") == F.col("s2")).groupBy(F.col("s0").alias("x"), F.col("d2").alias("y")).agg(F.count("*").alias("walks"))
+
+
+# The queries above that run on the sparse graph, on the whole one; their joined form is too slow for DuckDB there, so tests use brute force.
+workload("q3_path_dense_k1")(lambda s, d: q3(s, d, 1, 1))
+workload("q3_path_dense_k4")(lambda s, d: k_hop_multipaths(follow(s, d), 4, 2, 5))
+workload("baseline_naive_dense_k2")(lambda s, d: naive_neighbours(follow(s, d), 2, 10))
+workload("baseline_early_dense_k3")(lambda s, d: early_neighbours(follow(s, d), 3, 10))
+workload("baseline_paths_dense_k2")(lambda s, d: naive_paths(follow(s, d), 2, 2))
+workload("neighbour_range_dense_k3")(lambda s, d: k_hop_neighbours(follow(s, d), 3, 10, 20))
+workload("neighbour_witnesses_dense_k2")(lambda s, d: k_hop_neighbours(follow(s, d), 2, 10, return_witnesses=True))
+workload("neighbour_within_dense_k3")(lambda s, d: k_hop_neighbours(follow(s, d), 3, 10, mode="within"))
+workload("neighbour_undirected_dense_k2")(lambda s, d: k_hop_neighbours(follow(s, d), 2, 10, directed=False))
+workload("prune_level_dense_k2")(lambda s, d: levels(follow(s, d), 2, 3))
+workload("cycle_opposite_bushy_dense")(lambda s, d: opposite_on_cycles(follow(s, d), 1, plan="bushy"))
+workload("join_self_dense_k")(lambda s, d: _walks(follow(s, d)))

@@ -8,7 +8,7 @@ from ..baseline.early import early_neighbours
 from ..baseline.naive import naive_neighbours
 from ..gen.graphs import hub_fan, preferential_attachment
 from ..graph.neighbours import k_hop_neighbours
-from ..io.derived import follow_hot
+from ..io.derived import follow, follow_hot
 from ..measure import bounds, growth, intermediates, timing, uniformity
 from ..model.query import ThresholdQuery, atom, cq
 from ..plan.hypergraph import analyse
@@ -55,7 +55,10 @@ def measure_by_threshold(spark, sf_dir):
 @workload("measure_plan_profile")
 def measure_plan_profile(spark, sf_dir):
     """Rows of every node of the pruned plan of a 3-hop chain."""
-    e = follow_hot(spark, sf_dir)
+    return _plan_profile(spark, follow_hot(spark, sf_dir))
+
+
+def _plan_profile(spark, e):
     hop = lambda a, b: atom(e, {"src": a, "dst": b}, name="E")
     tq = ThresholdQuery(cq(hop("a0", "a1"), hop("a1", "a2"), hop("a2", "a3"), out=["a0", "a3"]), ("a0",), ("a3",), 10)
     return intermediates.profile(spark, plan_threshold(tq))
@@ -130,3 +133,24 @@ def table2_shape(spark, sf_dir):
     from ..measure.speedup import table
 
     return table(table2(spark, ((5, 100), (10, 316)), timeout_s=30.0), ["m0", "n"])
+
+
+# On the whole graph and the surveyed grid.
+workload("measure_level_rows_dense")(lambda s, d: intermediates.level_rows(follow(s, d), 3, 10))
+workload("measure_bounds_dense")(lambda s, d: bounds.check(follow(s, d), 3, 10))
+workload("measure_by_threshold_dense")(lambda s, d: growth.by_threshold(follow(s, d), 2, [1, 2, 5, 10, 20]))
+workload("measure_plan_profile_dense")(lambda s, d: _plan_profile(s, follow(s, d)))
+
+
+@workload("table1_dense")
+def table1_dense(spark, sf_dir):
+    from ..io.sinks import cut_lineage
+
+    return table1(spark, cut_lineage(follow(spark, sf_dir)), (1, 2, 3, 4, 6, 8, 10))
+
+
+@workload("table2_grid")
+def table2_grid(spark, sf_dir):
+    from ..measure.speedup import table
+
+    return table(table2(spark), ["m0", "n"])
