@@ -1,11 +1,20 @@
 """Cases that earlier forms of the operators lost."""
 
+import hashlib
+
 from test_operators import frame
 
-from threshold_engine.llm import queries
+from threshold_engine.llm import chat_format, queries
 
 
 def test_short_lines_are_repeats_too(spark, tmp_path):
     frame(spark, ["one two three\nrest of it", "x\nOne  two three", "share"], [1, 2, 3]).write.parquet(f"{tmp_path}/documents.parquet")
     got = queries.QUERIES["op5_line_dedup_every_line"](spark, str(tmp_path)).collect()
     assert [(r["doc_id"], r["start"], r["end"], r["n_words"], r["kept_doc_id"]) for r in got] == [(2, 2, 16, 3, 1)]
+
+
+def test_turns_without_a_number(spark):
+    rows = spark.createDataFrame([(1, None, "user", "a"), (1, None, "assistant", "b")], "conv_id long, turn long, role string, text string")
+    got = chat_format.read_back(chat_format.format_records(chat_format.records_of_rows(rows))).first()
+    assert (got["n_turns"], got["loss_chars"]) == (2, 1)
+    assert got["turns_sha256"] == hashlib.sha256(b"assistant\nb\nuser\na\n").hexdigest()

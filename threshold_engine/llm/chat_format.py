@@ -166,7 +166,7 @@ def format_records(records: DataFrame, layouts=LAYOUTS) -> DataFrame:
 def records_of_rows(rows: DataFrame) -> DataFrame:
     """One record (a conversation is one training sample) for the rows (conv_id, turn, role, text)."""
     turn = F.struct("turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
-    return rows.groupBy("conv_id").agg(F.to_json(F.struct(F.sort_array(F.collect_list(turn)).alias("turns"))).alias("record")).select("conv_id", "record")
+    return rows.groupBy("conv_id").agg(F.to_json(F.struct(F.sort_array(F.collect_list(turn)).alias("turns")), {"ignoreNullFields": "false"}).alias("record")).select("conv_id", "record")
 
 
 def read_back(formatted: DataFrame) -> DataFrame:
