@@ -1,10 +1,11 @@
 """Cases that earlier forms of the operators lost."""
 
 import hashlib
+import random
 
-from test_operators import frame
+from test_operators import frame, words
 
-from threshold_engine.llm import chat_format, queries
+from threshold_engine.llm import chat_format, line_quality, queries
 
 
 def test_short_lines_are_repeats_too(spark, tmp_path):
@@ -18,3 +19,15 @@ def test_turns_without_a_number(spark):
     got = chat_format.read_back(chat_format.format_records(chat_format.records_of_rows(rows))).first()
     assert (got["n_turns"], got["loss_chars"]) == (2, 1)
     assert got["turns_sha256"] == hashlib.sha256(b"assistant\nb\nuser\na\n").hexdigest()
+
+
+def test_hot_hosts_and_copies_have_a_fixed_limit(spark):
+    rnd = random.Random(12)
+    line = words(rnd, 9)
+    copy = words(rnd, 60)
+    texts = [f"{words(rnd, 60)}\n{line if i < 8 else words(rnd, 9)}" for i in range(40)] + [copy] * 8
+    got = {r["doc_id"]: r for r in line_quality.judge(frame(spark, texts), min_docs=10, share=0.5, max_docs=6).collect()}
+    assert [i for i in range(40) if got[i]["removed"]] == list(range(1, 8))
+    assert [i for i in range(40, 48) if got[i]["kept"]] == [40]
+    got = line_quality.judge(frame(spark, texts), min_docs=10, share=0.5, max_docs=8).where("removed is not null")
+    assert got.count() == 0

@@ -1,8 +1,9 @@
 """Quality rules: word statistics of each document, and how many documents of a host share its lines.
 
 Lines are normalised (lower case, white space to one space, digits to 0) and hashed. For each host the distinct
-texts that hold a line are counted, so exact copies count once. A line over the host's limit is boilerplate and is
-removed from every document but the earliest that has it; a document that loses too many of its words is rejected.
+texts that hold a line are counted, so exact copies count once, and set against a limit that grows with the host;
+beside that the distinct documents are counted, and set against a fixed number. A line over either limit is boilerplate
+and is removed from every document but the earliest that has it; a document that loses too many of its words is rejected.
 
 Edge cases: null text counts as empty; null source is a host of its own; lines without a word are never counted;
 rows repeated whole get the same verdict and count once; an empty table gives an empty result; extra columns pass
@@ -25,6 +26,8 @@ _WORD = re.compile(r"[^\x20\x09-\x0D]+")
 _SYMBOL = re.compile(r"[#*$%&|<>]")
 _DIGIT = re.compile(r"[0-9]")
 MIN_WORDS, MAX_REPEAT_PERCENT = 50, 50
+#: A line may stand in so many documents of a host, however large the host is.
+MAX_DOCS = 1000
 
 
 def repeated_words(words: list[str], window: int = 3) -> int:
@@ -85,11 +88,11 @@ def profiles(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "source", F.xxhash64("text").alias("text_hash"), "text").mapInPandas(run, _SHAPE)
 
 
-def judge(docs: DataFrame, min_docs: int = 10, share: float = 0.02, least_left: float = 0.3) -> DataFrame:
+def judge(docs: DataFrame, min_docs: int = 10, share: float = 0.02, least_left: float = 0.3, max_docs: int = MAX_DOCS) -> DataFrame:
     """One row per row of docs (doc_id, source, text): the base measures, base_failed, kept and `removed`, the digests of its lines to remove.
 
-    A line is removed where more than max(min_docs, share * distinct texts of the host) distinct texts have it;
-    a document is depleted if under least_left of its line words are left.
+    A line is removed where more than max(min_docs, share * distinct texts of the host) distinct texts or more than
+    max_docs distinct documents have it; rows without an id count as one document a text. A document is depleted if under least_left of its line words are left.
     """
     scratch = Scratch(docs.sparkSession)
     stats = scratch.keep(profiles(docs))
@@ -97,9 +100,10 @@ def judge(docs: DataFrame, min_docs: int = 10, share: float = 0.02, least_left:
     rank = F.struct("doc_id", "text_hash")
     one = stats.select(F.col("source").alias("host"), "text_hash").distinct().groupBy("host").agg(F.count("*").alias("texts"))
     limits = one.select("host", F.greatest(F.lit(min_docs), F.floor(F.col("texts") * share)).alias("limit"))
-    per_text = lines.groupBy("host", "digest", "text_hash").agg(F.min(rank).alias("first"), F.count("*").alias("c"))
-    per_line = per_text.groupBy("host", "digest").agg(F.count("*").alias("texts"), F.min("first").alias("first"), F.sum("c").alias("_n")).where(F.col("texts") > min_docs)
-    frequent = scratch.keep(per_line.join(limits, per_line["host"].eqNullSafe(limits["host"])).where("texts > limit").select(per_line["host"], "digest", "first", "_n").withColumn("host", F.coalesce(F.concat(F.lit("="), per_line["host"]), F.lit(""))))
+    per_doc = lines.groupBy("host", "digest", "text_hash", "doc_id").agg(F.count("*").alias("c"))
+    per_text = per_doc.groupBy("host", "digest", "text_hash").agg(F.min(rank).alias("first"), F.count("*").alias("docs"), F.sum("c").alias("c"))
+    per_line = per_text.groupBy("host", "digest").agg(F.count("*").alias("texts"), F.sum("docs").alias("docs"), F.min("first").alias("first"), F.sum("c").alias("_n")).where((F.col("texts") > min_docs) | (F.col("docs") > max_docs))
+    frequent = scratch.keep(per_line.join(limits, per_line["host"].eqNullSafe(limits["host"])).where((F.col("texts") > F.col("limit")) | (F.col("docs") > max_docs)).select(per_line["host"], "digest", "first", "_n").withColumn("host", F.coalesce(F.concat(F.lit("="), per_line["host"]), F.lit(""))))
     keyed = lines.withColumn("host", F.coalesce(F.concat(F.lit("="), F.col("host")), F.lit("")))
     hit = skew_lookup(keyed, frequent, ["host", "digest"], "_n", ["doc_id", "text_hash"]).where(~rank.eqNullSafe(F.col("first")))
     lost = hit.groupBy("doc_id", "text_hash", "host", "digest").agg(F.max("size").alias("size"))
