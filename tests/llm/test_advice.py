@@ -5,7 +5,7 @@ import random
 
 from test_operators import frame, words
 
-from threshold_engine.llm import chat_format, line_quality, queries
+from threshold_engine.llm import chat_format, line_quality, queries, secret_scan
 
 
 def test_short_lines_are_repeats_too(spark, tmp_path):
@@ -31,3 +31,14 @@ def test_hot_hosts_and_copies_have_a_fixed_limit(spark):
     assert [i for i in range(40, 48) if got[i]["kept"]] == [40]
     got = line_quality.judge(frame(spark, texts), min_docs=10, share=0.5, max_docs=8).where("removed is not null")
     assert got.count() == 0
+
+
+def test_repeated_keys_and_small_alphabets_are_secrets():
+    rnd, novelty = random.Random(13), secret_scan.Novelty()
+    key = "".join(rnd.choice("ABCDEFGHIJKLMNOPabcdefghijklmnop0123456789") for _ in range(39)) + "7"
+    text = f"bearer {key} in the config,\nbearer {key} in the example"
+    at = text.index(key, 20)
+    assert secret_scan.all_spans(text, novelty)[1] == [(7, 3, 47), (at, 3, at + 40)]
+    hexes = "bearer " + "".join(rnd.choice("0123456789ABCDEF") for _ in range(512))
+    assert secret_scan.all_spans(hexes, novelty)[1] == [(7, 3, 519)]
+    assert secret_scan.without_copies("my prod_database_host_ and", "prod_database_host_12") == "my prod_database_host_ and"

@@ -2,8 +2,10 @@
 
 A candidate is a run of secret-like characters close after a sensitive word. Its marginal size is what a
 dictionary-primed zstandard frame needs for it; the dictionary holds the surrounding text and common identifiers,
-so known names and copies of the context cost next to nothing. A candidate whose marginal bits a character reach
-`min_bits` is reported: nothing around it explains it.
+so known names and copies of the context cost next to nothing. Copies of the candidate itself and of its long varied
+pieces are taken out of the context first, since a secret written twice is still one. A candidate whose marginal bits a
+character reach `min_bits` is reported: nothing around it explains it. For candidates of few kinds of characters
+`min_bits` shrinks with the bits that such characters can hold.
 
 Edge cases: a null text has no spans and n_* of 0; spans are code points, end exclusive, and whole texts are read;
 equal rows give equal results; an empty table gives an empty result; extra columns are ignored by the query and
@@ -13,6 +15,7 @@ kept by `mask`.
 from __future__ import annotations
 
 import hashlib
+import math
 import re
 
 import pandas as pd
@@ -32,6 +35,9 @@ _CONTEXT = re.compile(r"(?:secret|token|passw(?:or)?d|passphrase|credential|api[
 _CANDIDATE = re.compile(r"[A-Za-z0-9+/_=.~-]{16,}")
 _VARIED = (re.compile(r"[0-9]"), re.compile(r"[A-Za-z]"))
 REACH, AROUND, MIN_BITS = 64, 512, 4.5
+PIECE = 16  # the least candidate
+_ALPHABETS = ((re.compile(r"[0-9a-f]+|[0-9A-F]+"), 16), (re.compile(r"[0-9a-z]+|[0-9A-Z]+"), 36))
+FULL_BITS = 6  # of base 64
 
 #: Common identifiers, for the dictionary.
 IDENTIFIERS = (
@@ -55,6 +61,32 @@ class Novelty:
         return 8 * (size(candidate) - size(b"")) / len(candidate)
 
 
+def without_copies(around: str, candidate: str) -> str:
+    """The context without what it shares with the candidate over PIECE characters or more, if that has digits and letters."""
+    own = {candidate[i : i + PIECE] for i in range(len(candidate) - PIECE + 1)}
+    out, at, i = [], 0, 0
+    while i <= len(around) - PIECE:
+        if around[i : i + PIECE] not in own:
+            i += 1
+            continue
+        j = i
+        while around[j : j + PIECE] in own:
+            j += 1
+        j += PIECE - 1
+        if all(p.search(around, i, j) for p in _VARIED):
+            out += [around[at:i], "\n"]
+            at = j
+        i = j
+    return "".join(out) + around[at:]
+
+
+def least_bits(candidate: str, min_bits: float) -> float:
+    for alphabet, n in _ALPHABETS:
+        if alphabet.fullmatch(candidate):
+            return min_bits * math.log2(n) / FULL_BITS
+    return min_bits
+
+
 def base_spans(text: str) -> list[tuple[int, int, int]]:
     """(start, kind, end), sorted."""
     out = [(m.start(), 0, m.end()) for m in _ASSIGN.finditer(text) if m.end(2) - m.start(2) >= 6]
@@ -77,8 +109,8 @@ def novel_spans(text: str, base: list[tuple[int, int, int]], novelty: Novelty, m
             while e < len(text) and _CANDIDATE.match(text[e : e + 1] * 16):
                 e += 1
             seen.add(s)
-            around = (text[max(0, s - AROUND) : s] + "\n" + text[e : e + AROUND]).encode()
-            if novelty.bits(text[s:e].encode(), around) >= min_bits:
+            around = without_copies(text[max(0, s - AROUND) : s] + "\n" + text[e : e + AROUND], text[s:e])
+            if novelty.bits(text[s:e].encode(), around.encode()) >= least_bits(text[s:e], min_bits):
                 out.append((s, 3, e))
     return out
 
