@@ -5,7 +5,7 @@ import random
 
 from test_operators import frame, words
 
-from threshold_engine.llm import chat_format, line_quality, queries, secret_scan
+from threshold_engine.llm import chat_format, line_quality, queries, secret_scan, template_decontamination
 
 
 def test_short_lines_are_repeats_too(spark, tmp_path):
@@ -42,3 +42,12 @@ def test_repeated_keys_and_small_alphabets_are_secrets():
     hexes = "bearer " + "".join(rnd.choice("0123456789ABCDEF") for _ in range(512))
     assert secret_scan.all_spans(hexes, novelty)[1] == [(7, 3, 519)]
     assert secret_scan.without_copies("my prod_database_host_ and", "prod_database_host_12") == "my prod_database_host_ and"
+
+
+def test_renamed_questions(spark):
+    first = "Maria buys 5 red pens at noon. Maria gives 2 pens to a friend. Maria then sells 3 more pens. How many pens are left over now"
+    away = "they walk from the old station in Paris to the river and then take a slow boat back to the hotel near Paris again"
+    bench = spark.createDataFrame([(1, first), (2, away)], "item_id long, text string")
+    texts = [first.replace("Maria", "Jonas").replace("5", "8"), away.replace("Paris", "New York"), first.replace("Maria then", "Otto then").replace("Maria", "Jonas"), words(random.Random(14), 80)]
+    got = {(r["doc_id"], r["item_id"]) for r in template_decontamination.matches(frame(spark, texts), bench).collect()}
+    assert got == {(0, 1), (1, 2)}

@@ -4,7 +4,11 @@ Text becomes a row of tokens in which numbers, names and units are typed placeho
 tokens are hashed; windows of documents are joined to those of the benchmark on the hash. Matched windows of a
 document and an item on one diagonal make an alignment. An alignment counts if it covers enough of the item and its
 slots are consistent: each value in the item's placeholders always meets the same value in the document, and the
-other way round. So verbatim passages and re-parameterised questions are both caught.
+other way round. So verbatim passages and re-parameterised questions are both caught. Each text has two templates: in
+the narrow one capitalised words inside a sentence are names, in the wide one all capitalised words are, those that begin
+a text or sentence or follow a quote, bracket, dash or colon too. Neighbouring name words are one name.
+
+Repeats of an item in which a name, number or unit takes another place in the row of tokens are aligned in pieces only.
 
 Edge cases: null or wordless texts match nothing; items with fewer tokens than a window or fewer literal tokens than
 MIN_LITERALS in every window can't be found (their windows would fit anything); a null doc_id is reported as null;
@@ -26,17 +30,26 @@ UNITS = (
     "kg|g|mg|lb|lbs|oz|km|m|cm|mm|mi|ft|in|yd|l|ml|s|ms|h|min|mph|kmh|w|kw|kwh|v|hz|usd|eur|gbp|dollars?|euros?|pounds?|cents?|"
     "miles?|met(?:er|re)s?|kilomet(?:er|re)s?|inch(?:es)?|feet|foot|grams?|kilograms?|lit(?:er|re)s?|seconds?|minutes?|hours?|days?|weeks?|months?|years?|degrees?|percent|%|\\$|€|£"
 )
-_MARK = "\u0001"
+_MARK, _TIE = "\u0001", "\u0002"
+NARROW, WIDE = 0, 1
 
 
-def marked_tokens(text: Column) -> Column:
-    """Lower-case tokens without punctuation; a capitalised word inside a sentence is marked as a name."""
+def marked_tokens(text: Column, form: int = NARROW) -> Column:
+    """Lower-case tokens without punctuation; a capitalised word (narrow: inside a sentence) is marked as a name, a run of them is one token."""
     t = F.coalesce(text, F.lit(""))
     has_digit = t.rlike("[0-9]")
     digits = F.regexp_replace(F.regexp_replace(t, "(?<=[0-9])[.,](?=[0-9])", ""), f"(?i)([0-9])(?=(?:{UNITS})(?![\\p{{L}}\\p{{N}}]))|([$€£])(?=[0-9])", "$1$2 ")
     t = F.when(has_digit, digits).otherwise(t)
-    named = F.regexp_replace(t, "\\p{Lu}(?<=[\\p{L}\\p{N},;][ \\n].)(?=\\p{Ll})", f"{_MARK}$0")
-    return F.filter(F.split(F.lower(F.regexp_replace(named, f"[^\\p{{L}}\\p{{N}}{_MARK}%$€£]+", " ")), " "), lambda x: x != "")
+    name = "\\p{Lu}(?<=[\\p{L}\\p{N},;][ \\n].)(?=\\p{Ll})" if form == NARROW else "\\p{Lu}(?<![\\p{L}\\p{N}].)"
+    named = F.regexp_replace(t, name, f"{_MARK}$0")
+    tied = F.regexp_replace(named, f"[ \\n]{_MARK}(?<={_MARK}\\p{{L}}{{1,40}}[ \\n].)", _TIE)
+    tied = F.regexp_replace(tied, f"[ \\n]{_MARK}(?<={_TIE}\\p{{L}}{{1,40}}[ \\n].)", _TIE)
+    return F.filter(F.split(F.lower(F.regexp_replace(tied, f"[^\\p{{L}}\\p{{N}}{_MARK}{_TIE}%$€£]+", " ")), " "), lambda x: x != "")
+
+
+def both_forms(text: Column) -> Column:
+    """An array of (form, raw)."""
+    return F.array(*[F.struct(F.lit(f).alias("form"), marked_tokens(text, f).alias("raw")) for f in (NARROW, WIDE)]).cast("array<struct<form: int, raw: array<string>>>")
 
 
 def canonical(tokens: Column) -> Column:
@@ -64,9 +77,9 @@ def with_windows(df: DataFrame) -> DataFrame:
 
 
 def benchmark_windows(benchmark: DataFrame) -> DataFrame:
-    """item_id, item_at, window, n_item (windows of the item that can match), and tokens."""
-    b = with_windows(benchmark.select("item_id", marked_tokens(F.col("text")).alias("raw")))
-    w = b.select("item_id", "raw", "tpl", F.posexplode_outer("windows").alias("item_at", "window")).where("window is not null")
+    """item_id, form, item_at, window, n_item (windows of the item that can match), and tokens."""
+    b = with_windows(benchmark.select("item_id", F.explode_outer(both_forms(F.col("text"))).alias("f")).select("item_id", "f.*"))
+    w = b.select("item_id", "form", "raw", "tpl", F.posexplode_outer("windows").alias("item_at", "window")).where("window is not null")
     literal = F.size(F.filter(F.slice("tpl", F.col("item_at") + 1, WINDOW), lambda x: ~x.startswith("<")))
     return w.where(literal >= MIN_LITERALS)
 
@@ -77,22 +90,22 @@ def matches(docs: DataFrame, benchmark: DataFrame, least_cover: float = 0.5, lea
     An alignment needs least_cover of the item's windows, or least_windows windows if that is fewer.
     """
     scratch = Scratch(docs.sparkSession)
-    bench = scratch.keep(benchmark_windows(benchmark).dropDuplicates(["item_id", "item_at", "window"]))
-    keys = bench.select("item_id", "item_at", "window")
+    bench = scratch.keep(benchmark_windows(benchmark).dropDuplicates(["item_id", "form", "item_at", "window"]))
+    keys = bench.select("item_id", "form", "item_at", "window")
     n = bench.count()
     side = F.broadcast(keys) if n <= BROADCAST_WINDOWS else keys
-    d = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), marked_tokens(F.col("text")).alias("raw"))
+    d = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), F.explode_outer(both_forms(F.col("text"))).alias("f")).select("doc_id", "text_hash", "f.*")
     # outer: from a plain explode the optimizer infers a filter on the array's size, which would compute all of this once more
-    windows = with_windows(d).select("doc_id", "text_hash", F.posexplode_outer("windows").alias("at", "window"))
-    hits = windows.join(side, "window").groupBy("doc_id", "text_hash", "item_id", (F.col("at") - F.col("item_at")).alias("shift")).agg(F.countDistinct("item_at").alias("windows"), F.min("item_at").alias("lo"), F.max("item_at").alias("hi"))
-    items = bench.groupBy("item_id").agg(F.count("*").alias("item_windows"), F.first("raw").alias("item_raw"), F.first("tpl").alias("item_tpl"))
-    aligned = scratch.keep(hits.join(items.select("item_id", "item_windows"), "item_id").where(F.col("windows") >= F.least(F.lit(least_windows), F.ceil(F.col("item_windows") * least_cover))))
-    per_doc = aligned.groupBy("doc_id", "text_hash").agg(F.collect_set(F.struct("item_id", "shift", "windows", "item_windows", "lo", "hi")).alias("found"))
+    windows = with_windows(d).select("doc_id", "text_hash", "form", F.posexplode_outer("windows").alias("at", "window"))
+    hits = windows.join(side, ["window", "form"]).groupBy("doc_id", "text_hash", "item_id", "form", (F.col("at") - F.col("item_at")).alias("shift")).agg(F.countDistinct("item_at").alias("windows"), F.min("item_at").alias("lo"), F.max("item_at").alias("hi"))
+    items = bench.groupBy("item_id", "form").agg(F.count("*").alias("item_windows"), F.first("raw").alias("item_raw"), F.first("tpl").alias("item_tpl"))
+    aligned = scratch.keep(hits.join(items.select("item_id", "form", "item_windows"), ["item_id", "form"]).where(F.col("windows") >= F.least(F.lit(least_windows), F.ceil(F.col("item_windows") * least_cover))))
+    per_doc = aligned.groupBy("doc_id", "text_hash").agg(F.collect_set(F.struct("item_id", "form", "shift", "windows", "item_windows", "lo", "hi")).alias("found"))
     few = aligned.select("doc_id", "text_hash").distinct().count() <= BROADCAST_DOCS
     keyed = docs.select("doc_id", "text", F.xxhash64("text").alias("text_hash")).alias("t").join((F.broadcast(per_doc) if few else per_doc).alias("p"), F.col("t.doc_id").eqNullSafe(F.col("p.doc_id")) & (F.col("t.text_hash") == F.col("p.text_hash")))
-    spans = keyed.select("t.doc_id", marked_tokens(F.col("text")).alias("raw"), F.explode("found").alias("f")).select("doc_id", "raw", "f.*")
+    spans = keyed.select("t.doc_id", both_forms(F.col("text")).alias("forms"), F.explode("found").alias("f")).select("doc_id", F.get("forms", F.col("f.form"))["raw"].alias("raw"), "f.*")
     length = F.col("hi") - F.col("lo") + WINDOW
-    both = spans.join(F.broadcast(items.drop("item_windows")) if n <= BROADCAST_WINDOWS else items.drop("item_windows"), "item_id").select(
+    both = spans.join(F.broadcast(items.drop("item_windows")) if n <= BROADCAST_WINDOWS else items.drop("item_windows"), ["item_id", "form"]).select(
         "doc_id", "item_id", "windows", "item_windows", (F.col("lo") + F.col("shift")).alias("doc_at"), length.alias("tokens"),
         F.slice("raw", F.col("lo") + F.col("shift") + 1, length).alias("a"), F.slice("item_raw", F.col("lo") + 1, length).alias("b"), F.slice("item_tpl", F.col("lo") + 1, length).alias("tpl"))
     slots = F.array_distinct(F.filter(F.arrays_zip("a", "b", "tpl"), lambda x: x["tpl"].startswith("<")))
