@@ -23,13 +23,16 @@ def write(df: DataFrame, path: str | None = None, table: str | None = None, buck
 
 
 def work_folder(spark) -> str:
-    """The folder in spark.checkpoint.dir; unset: a temporary folder in local mode, else the warehouse."""
+    """The shared folder in spark.checkpoint.dir; unset: a temporary folder in local mode, else the warehouse if it is in a shared store."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if folder:
         return folder.rstrip("/")
-    if spark.sparkContext.master.startswith("local["):
+    if spark.sparkContext.master == "local" or spark.sparkContext.master.startswith("local["):
         return "file://" + os.path.join(tempfile.gettempdir(), "threshold-engine-work")
-    return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_work"
+    warehouse = spark.conf.get("spark.sql.warehouse.dir")
+    if "://" not in warehouse or warehouse.startswith("file:"):
+        raise ValueError("on a cluster, spark.checkpoint.dir has to name a folder that the driver and all executors share")
+    return warehouse.rstrip("/") + "/_work"
 
 
 _written: list[str] = []
