@@ -69,9 +69,11 @@ class RankedAnswers:
         for i, p in reversed(self.tree[:-1]):
             on, rows = self.rows[i]
             span = rows.groupBy(*on).agg(F.sum("_w").alias("_span"))
-            out = (out.join(span, on) if on else out.crossJoin(span)).withColumn("_own", F.col("_r") % F.col("_span")).withColumn("_r", F.floor(F.col("_r") / F.col("_span")).cast("long"))
+            out = (out.join(span, on) if on else out.crossJoin(span)).withColumn("_own", F.col("_r") % F.col("_span")).withColumn("_rest", F.expr("_r div _span"))
             hit = (F.col("_own") >= F.col("_lo")) & (F.col("_own") < F.col("_hi"))
-            out = (out.join(rows, on) if on else out.crossJoin(rows)).where(hit).drop("_own", "_span", "_lo", "_hi", "_w")
+            found = (out.join(rows, on) if on else out.crossJoin(rows)).where(hit)
+            # what is left inside this tuple counts through its own children, the rest through the others'
+            out = found.withColumn("_r", F.col("_own") - F.col("_lo") + F.col("_w") * F.col("_rest")).drop("_own", "_rest", "_span", "_lo", "_hi", "_w")
         return out.select("rank", *self.q.out)
 
 
@@ -127,6 +129,38 @@ def alias_table(df: DataFrame, item: str, weight: str, bucket: str, kind: str =
     return df.select(bucket, item, weight).groupBy(bucket).applyInPandas(run, f"bucket long, slot long, item {kind}, prob double, other {kind}")
 
 
+def sample_by_alias(left: DataFrame, right: DataFrame, n: int, seed: int = 0, bucket_size: int = 65_536) -> DataFrame:
+    """n uniform draws of the natural join of two frames, each in constant time after linear preparation.
+
+    Left tuples are dealt into buckets of about bucket_size, each with an alias table over the tuples' numbers of
+    partners; a draw takes a bucket by its total (their prefix sums are one row a bucket), a slot of its table, and a
+    place among the partners, which are numbered once.
+    """
+    on = [c for c in left.columns if c in right.columns]
+    spark = left.sparkSession
+    partners = right.dropna(subset=on).distinct().withColumn("_place", F.row_number().over(Window.partitionBy(*on).orderBy(*right.columns)) - 1)
+    weights = partners.groupBy(*on).agg(F.count("*").alias("_w"))
+    tuples = left.dropna(subset=on).distinct().join(weights, on)
+    rows = tuples.count()
+    if not rows:
+        return left.join(right, on).limit(0)
+    buckets = max(1, rows // bucket_size)
+    names = sorted(left.columns)
+    keyed = tuples.withColumn("_b", F.pmod(F.xxhash64(*names), F.lit(buckets)))
+    numbered = keyed.withColumn("_item", (F.row_number().over(Window.partitionBy("_b").orderBy(*names)) - 1).cast("long"))
+    table = alias_table(numbered, "_item", "_w", "_b").withColumnsRenamed({"bucket": "_b"})
+    totals = prefix_sums(numbered.groupBy("_b").agg(F.sum("_w").alias("_w"), F.count("*").alias("_slots")), [], ["_b"])
+    total = totals.agg(F.sum("_w")).first()[0]
+    chance = lambda salt, most: F.pmod(F.xxhash64("draw", F.lit(seed), F.lit(salt)), most)
+    draws = range_lookup(spark.range(n).select(F.col("id").alias("draw")).withColumn("_r", chance(1, F.lit(total))), totals.select("_b", "_slots", "_lo", "_hi"), [])
+    slots = draws.withColumn("slot", chance(2, F.col("_slots"))).join(table, ["_b", "slot"])
+    coin = chance(3, F.lit(1 << 30)) / float(1 << 30)
+    taken = slots.select("draw", "_b", F.when(coin < F.col("prob"), F.col("item")).otherwise(F.col("other")).alias("_item"))
+    lefts = taken.join(numbered, ["_b", "_item"]).withColumn("_place", chance(4, F.col("_w")).cast("int"))
+    out = list(dict.fromkeys([*left.columns, *right.columns]))
+    return lefts.join(partners, [*on, "_place"]).select("draw", *out)
+
+
 def approx_sample(q: ConjunctiveQuery, n: int, seed: int = 0) -> DataFrame:
     """n different answers in hash order: almost uniform, without weights; a comparator."""
     return to_df(plan_full(q, q.out, (), "early")).orderBy(F.xxhash64(F.lit(seed), *q.out), *q.out).limit(n)
