@@ -30,7 +30,7 @@ def _domain(domain) -> DataFrame | None:
     return domain
 
 
-def threshold_query(p: ConjunctiveQuery, x, y, lo: int, hi: int | None = None, domain=None, strategy: str = "auto", how: str = "rank_fused") -> DataFrame:
+def threshold_query(p: ConjunctiveQuery, x, y, lo: int, hi: int | None = None, domain=None, strategy: str = "auto", how: str = "canonical") -> DataFrame:
     """Keys x for which p has lo to hi distinct y; with a domain (query or frame), its rows that satisfy this.
 
     The domain may have further columns, which are returned too, and keys that p doesn't use. If p uses none of the
@@ -76,9 +76,11 @@ def threshold_all(parts: list[DataFrame], x) -> DataFrame:
 
 def limit_query(q: ConjunctiveQuery, t: int, canonical: bool = False, how: str | None = None) -> DataFrame:
     """t answers of q (all if fewer): any, or the first in order of the output columns. Witnesses are pruned below every join."""
-    how = how or ("rank_fused" if canonical else "arbitrary")
+    how = how or ("canonical" if canonical else "arbitrary")
+    if canonical and how not in ("canonical", "rank_fused"):
+        raise ValueError("the first answers in order need the smallest witnesses")
     expr = plan_pruned(q, (), q.out, t)
-    return prune(to_df(expr, "rank_fused").select(*q.out), [], t, list(q.out), "canonical" if canonical else "arbitrary")
+    return prune(to_df(expr, how).select(*q.out), [], t, list(q.out), "canonical" if canonical else "arbitrary")
 
 
 def explain_threshold(tq: ThresholdQuery, strategy: str = "from_key") -> str:

@@ -22,15 +22,19 @@ def opposite_on_cycles(edges: DataFrame, lo: int, hi: int | None = None, plan: s
     bushy: the unpruned plan, which meets all four nodes at once.
     """
     t = witness_bound(lo, hi)
-    out, back = _two_paths(edges, "a1", "a2", "a3"), _two_paths(edges, "a3", "a0", "a1")
+    out = _two_paths(edges, "a1", "a2", "a3")
+    # the way back is the way out with its ends changed over, so it is made once and its exchange is read twice
+    turned = lambda df, **names: df.select(F.col("a3").alias("a1"), F.col("a1").alias("a3"), *[F.col(o).alias(n) for n, o in names.items()])
     if plan == "bushy":
+        back = turned(out, a0="a2")
         return bounded_count(out.join(back, ["a1", "a3"]).select("a1", "a3", "a0", "a2"), ["a1", "a3"], lo, hi)
     if plan == "capped":
-        cap = lambda d, name: d.groupBy("a1", "a3").agg(F.least(F.count("*"), F.lit(t)).alias(name))
+        one = out.groupBy("a1", "a3").agg(F.least(F.count("*"), F.lit(t)).alias("c"))
         n = F.least(F.col("c") * F.col("d"), F.lit(t))
-        both = cap(out, "c").join(cap(back, "d"), ["a1", "a3"])
+        both = one.join(turned(one, d="c"), ["a1", "a3"])
         return both.where(n >= lo if hi is None else n.between(lo, hi)).select("a1", "a3")
-    left, right = prune(out, ["a1", "a3"], t, ["a2"]), prune(back, ["a1", "a3"], t, ["a0"])
+    left = prune(out, ["a1", "a3"], t, ["a2"], is_set=True)
+    right = turned(left, a0="a2")
     return bounded_count(prune(left.join(right, ["a1", "a3"]), ["a1", "a3"], t, ["a0", "a2"]), ["a1", "a3"], lo, hi, distinct=False)
 
 

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..exec.bounded_count import bounded_count
 from ..exec.prune import prune
-from ..io.sinks import cut_lineage
+from ..io.sinks import cut_lineage, settle
 from ..plan.threshold import witness_bound
 
 CUT_EVERY = 4
@@ -18,13 +18,16 @@ def named(edges: DataFrame, src: str, dst: str) -> DataFrame:
     return edges.select(F.col("src").alias(src), F.col("dst").alias(dst))
 
 
-def levels(edges: DataFrame, k: int, t: int, how: str = "rank_fused", within: bool = False, cut_every: int = CUT_EVERY) -> DataFrame:
+def levels(edges: DataFrame, k: int, t: int, how: str = "canonical", within: bool = False, cut_every: int = CUT_EVERY) -> DataFrame:
     """(x, y): for each node up to t of its k-hop targets (within: of its targets in 1 to k hops).
 
-    One shuffle a hop: the last level is partitioned by x, which the edges' targets join. Every cut_every hops the
-    level is written to the shared folder, so plans stay short.
+    edges are a set. A level is partitioned by x, which the edges' targets join. Every cut_every hops the level is
+    written to the shared folder, so plans stay short; with more hops than that the edges are settled there first, by
+    their targets, and no hop moves them again.
     """
-    level = prune(named(edges, "x", "y"), ["x"], t, ["y"], how)
+    if k > cut_every:
+        edges = settle(edges.select("src", "dst"), "dst")
+    level = prune(named(edges, "x", "y"), ["x"], t, ["y"], how, is_set=True)
     for hop in range(2, k + 1):
         offers = named(edges, "from", "x").join(level, "x").select(F.col("from").alias("x"), "y")
         if within:
@@ -39,7 +42,7 @@ def undirected(edges: DataFrame) -> DataFrame:
     return edges.unionByName(edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"))).distinct()
 
 
-def k_hop_neighbours(edges: DataFrame, k: int, lo: int, hi: int | None = None, how: str = "rank_fused", mode: str = "exact", directed: bool = True, return_witnesses: bool = False) -> DataFrame:
+def k_hop_neighbours(edges: DataFrame, k: int, lo: int, hi: int | None = None, how: str = "canonical", mode: str = "exact", directed: bool = True, return_witnesses: bool = False) -> DataFrame:
     """Nodes (column node) with lo to hi k-hop neighbours; mode within: neighbours in 1 to k hops.
 
     return_witnesses adds one row per kept neighbour (column witness): all of them below the cap, else cap many.

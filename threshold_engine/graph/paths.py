@@ -7,8 +7,9 @@ from pyspark.sql import functions as F
 
 from ..exec.bounded_count import within
 from ..exec.prune import prune
+from ..io.sinks import cut_lineage, settle
 from ..plan.threshold import witness_bound
-from .neighbours import named
+from .neighbours import CUT_EVERY, named
 
 
 def path_witnesses(edges: DataFrame, k: int, t: int) -> DataFrame:
@@ -21,11 +22,18 @@ def path_witnesses(edges: DataFrame, k: int, t: int) -> DataFrame:
 
 
 def path_counts(edges: DataFrame, k: int, t: int) -> DataFrame:
-    """(a0, ak, paths): the least of t and the number of paths. Sums may be capped at every hop since no interior node is counted twice."""
+    """(a0, ak, paths): the least of t and the number of paths. Sums may be capped at every hop since no interior node is counted twice.
+
+    Long paths settle the edges by their targets, and cut their plans.
+    """
+    if k > CUT_EVERY:
+        edges = settle(edges.select("src", "dst").distinct(), "dst")
     level = edges.select(F.col("src").alias("a0"), F.col("dst").alias("ak")).distinct().withColumn("paths", F.lit(1).cast("long"))
-    for _ in range(2, k + 1):
+    for hop in range(2, k + 1):
         step = named(edges, "from", "a0").join(level, "a0").select(F.col("from").alias("a0"), "ak", "paths")
         level = step.groupBy("a0", "ak").agg(F.least(F.sum("paths"), F.lit(t).cast("long")).alias("paths"))
+        if hop % CUT_EVERY == 0 and hop < k:
+            level = cut_lineage(level)
     return level
 
 

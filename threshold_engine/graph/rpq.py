@@ -100,6 +100,7 @@ def path_pairs(edges: DataFrame, path: PathExpr, seeds: DataFrame | None = None,
     e = edges.select("src", "label", "dst")
     if not directed:
         e = e.unionByName(e.select(F.col("dst").alias("src"), "label", F.col("src").alias("dst")))
+    e = cut_lineage(e)  # every round reads the edges
     nodes = e.select(F.col("src").alias("node")).unionByName(e.select(F.col("dst").alias("node"))).distinct() if seeds is None else seeds.select("node").distinct()
     last = cut_lineage(nodes.select(F.col("node").alias("origin"), "node", F.lit(start).alias("state")))
     seen = last

@@ -18,6 +18,7 @@ def reach(edges: DataFrame, seeds: DataFrame, labels: list[str] | None = None, m
     e = e.select("src", "dst")
     if not directed:
         e = e.unionByName(e.select(F.col("dst").alias("src"), F.col("src").alias("dst")))
+    e = cut_lineage(e)  # every round reads the edges
     seen = cut_lineage(seeds.select(F.lit(0).alias("step"), "node").distinct())
     last, found = seen, seen.count()
     for step in range(1, max_steps + 1):

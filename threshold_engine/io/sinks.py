@@ -46,9 +46,25 @@ def cut_lineage(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+_tables: list[str] = []
+
+
+def settle(df: DataFrame, by: str) -> DataFrame:
+    """df in the shared folder, bucketed and sorted by a column: joins on it leave this side where it is, as often as they come."""
+    spark = df.sparkSession
+    buckets, name = int(spark.conf.get("spark.sql.shuffle.partitions")), f"settled_{uuid.uuid4().hex}"
+    path = f"{work_folder(spark)}/{name}"
+    _written.append(path)
+    _tables.append(name)
+    df.repartition(buckets, by).write.bucketBy(buckets, by).sortBy(by).option("path", path).saveAsTable(name)
+    return spark.table(name)
+
+
 def clear_work(spark) -> int:
-    """Delete what cut_lineage has written in this process, once no result reads it any more; gives the number of tables."""
+    """Delete what cut_lineage and settle have written in this process, once no result reads it any more; gives the number of tables."""
     jvm, n = spark.sparkContext._jvm, len(_written)
+    while _tables:
+        spark.sql(f"drop table if exists {_tables.pop()}")
     while _written:
         path = jvm.org.apache.hadoop.fs.Path(_written.pop())
         path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)

@@ -21,14 +21,15 @@ def exchanges(df: DataFrame) -> int:
 
 
 def shuffle_totals(spark) -> dict[str, int]:
-    """Bytes written to shuffles and spilled, and tasks, by all stages that the status store still has."""
+    """Bytes and rows written to shuffles, bytes spilled, and tasks, by all stages that the status store still has."""
     store = spark.sparkContext._jsc.sc().statusStore()
     none = spark.sparkContext._jvm.java.util.ArrayList()
-    out = {"shuffle_write": 0, "disk_spill": 0, "tasks": 0}
+    out = {"shuffle_write": 0, "shuffle_rows": 0, "disk_spill": 0, "tasks": 0}
     stages = store.stageList(none, False, False, spark.sparkContext._gateway.new_array(spark.sparkContext._jvm.double, 0), none)
     for i in range(stages.size()):
         s = stages.apply(i)
         out["shuffle_write"] += s.shuffleWriteBytes()
+        out["shuffle_rows"] += s.shuffleWriteRecords()
         out["disk_spill"] += s.diskBytesSpilled()
         out["tasks"] += s.numCompleteTasks()
     return out

@@ -15,7 +15,7 @@ def natural_join(a: DataFrame, b: DataFrame) -> DataFrame:
     return a.join(b, on) if on else a.crossJoin(b)
 
 
-def to_df(e: A.Expr, how: str = "rank_fused") -> DataFrame:
+def to_df(e: A.Expr, how: str = "canonical") -> DataFrame:
     if isinstance(e, A.Scan):
         return e.atom.frame()
     if isinstance(e, A.Join):
