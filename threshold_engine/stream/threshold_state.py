@@ -9,6 +9,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from ..plan.threshold import witness_bound
+
 
 def stream_threshold(rows: DataFrame, x: str, y: str, lo: int) -> DataFrame:
     """(x, at_batch_members): each key once, as soon as it has its lo-th distinct y. x and y are bigint."""
@@ -45,3 +47,34 @@ def stream_prune(rows: DataFrame, x: str, y: str, t: int) -> DataFrame:
             yield pd.DataFrame({x: [key[0]] * len(new), y: new})
 
     return rows.select(x, y).where(F.col(x).isNotNull()).groupBy(x).applyInPandasWithState(step, f"{x} bigint, {y} bigint", "kept array<bigint>", "append", GroupStateTimeout.NoTimeout)
+
+
+def bounded_windows(rows: DataFrame, x: str, y: str, lo: int, hi: int | None, window, ts: str = "ts", late: str = "0 seconds") -> DataFrame:
+    """(x, start, end, n): event-time windows in which x has lo to hi distinct y, once the watermark has closed them.
+
+    n is the number of distinct y, counted up to the bound that decides: no window keeps more witnesses than that
+    (lo, or hi + 1), and none is kept after its end. Rows that come when the watermark has passed them are late and don't
+    count. x and y are bigint.
+    """
+    t = witness_bound(lo, hi)
+    marked = rows.withWatermark(ts, late).select(F.col(x).alias("x"), F.col(y).alias("y"), ts, window.alias("w"))
+    ready = marked.select("x", "y", ts, F.unix_micros("w.start").alias("start"), F.unix_micros("w.end").alias("end")).where("x is not null")
+
+    def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        who, start, end = key
+        if state.hasTimedOut:
+            n = len(state.get[0])
+            state.remove()
+            if n >= lo and (hi is None or n <= hi):
+                yield pd.DataFrame({"x": [who], "start": [start], "end": [end], "n": [n]})
+            return
+        kept = set(state.get[0]) if state.exists else set()
+        for b in batches:
+            if len(kept) < t:
+                kept.update(int(v) for v in b["y"].dropna().unique()[: t + len(kept)])
+        if end // 1000 > state.getCurrentWatermarkMs():
+            state.update((sorted(kept)[:t],))
+            state.setTimeoutTimestamp(int(end // 1000))
+
+    closed = ready.groupBy("x", "start", "end").applyInPandasWithState(step, "x bigint, start bigint, end bigint, n bigint", "kept array<bigint>", "append", GroupStateTimeout.EventTimeTimeout)
+    return closed.select(F.col("x").alias(x), F.timestamp_micros("start").alias("start"), F.timestamp_micros("end").alias("end"), "n")
