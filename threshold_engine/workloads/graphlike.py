@@ -53,6 +53,20 @@ def tq2_reach(spark, sf_dir, labels=("in_nation", "in_region"), max_steps=10, n=
     return reach(typed_edges(spark, sf_dir), seed, list(labels), max_steps, n, directed=False)
 
 
+_ALL = "'placed','contains','supplied_by','in_nation','in_region'"
+
+
+@workload("tq2_reach_all_edges", _reach_sql(_ALL, 4, 20))
+def tq2_reach_all(spark, sf_dir):
+    """Over the whole labelled graph: 20 nodes are found after few steps, and the search stops there."""
+    return tq2_reach(spark, sf_dir, labels=("placed", "contains", "supplied_by", "in_nation", "in_region"), max_steps=10, n=20)
+
+
+@workload("tq2_all_within2", _reach_sql(_ALL, 2, None))
+def tq2_all_within2(spark, sf_dir):
+    return tq2_reach(spark, sf_dir, labels=("placed", "contains", "supplied_by", "in_nation", "in_region"), max_steps=2, n=None)
+
+
 @workload("tq2_within3", _reach_sql("'in_nation','in_region'", 3, None))
 def tq2_within3(spark, sf_dir):
     return tq2_reach(spark, sf_dir, max_steps=3, n=None)

@@ -6,7 +6,7 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from ..exec.bounded_count import bounded_count
-from ..exec.prune import prune, pruned
+from ..exec.prune import prune, prune_union, pruned
 from ..io.derived import follow_hot
 from ..io.sources import table as t
 from ..modes.sample import prefix_sums, range_lookup
@@ -116,7 +116,8 @@ workload("agg_count_having", "select o_custkey, count(*) as n from orders group
 workload("agg_count_distinct", "select l_suppkey, count(distinct l_partkey) as parts, count(distinct l_orderkey) as orders from lineitem group by 1")(lambda s, d: t(s, d, "lineitem").groupBy("l_suppkey").agg(F.count_distinct("l_partkey").alias("parts"), F.count_distinct("l_orderkey").alias("orders")))
 workload("agg_distinct_onepass", "select l_suppkey, count(distinct l_partkey) as parts from lineitem group by 1")(lambda s, d: t(s, d, "lineitem").select("l_suppkey", "l_partkey").repartition("l_suppkey").distinct().groupBy("l_suppkey").agg(F.count("*").alias("parts")))
 workload("agg_saturating", "select l_suppkey, cast(least(500, sum(cast(l_quantity as bigint))) as bigint) as qty from lineitem group by 1")(lambda s, d: t(s, d, "lineitem").groupBy("l_suppkey").agg(F.least(F.lit(500).cast("long"), F.sum(F.col("l_quantity").cast("long"))).alias("qty")))
-workload("agg_collect_witness", "select l_suppkey, count(distinct l_partkey) as n, min(l_partkey) as least from lineitem group by 1")(lambda s, d: t(s, d, "lineitem").groupBy("l_suppkey").agg(F.collect_set("l_partkey").alias("w")).select("l_suppkey", F.size("w").cast("long").alias("n"), F.array_min("w").alias("least")))
+workload("agg_collect_witness", "select l_suppkey, least(20, count(distinct l_partkey)) as n, min(l_partkey) as least from lineitem group by 1")(
+    lambda s, d: prune(t(s, d, "lineitem").select("l_suppkey", "l_partkey"), ["l_suppkey"], 20, ["l_partkey"], "array").select("l_suppkey", F.size("witnesses").cast("long").alias("n"), F.array_min("witnesses")["l_partkey"].alias("least")))
 _CUBE = "select c_nationkey as nation, c_mktsegment as segment, o_orderstatus as status, count(*) as n from customer join orders on c_custkey = o_custkey group by {}(c_nationkey, c_mktsegment, o_orderstatus) having count(*) >= 40"
 
 
@@ -130,7 +131,18 @@ workload("agg_grouping_sets", "select c_nationkey as nation, c_mktsegment as seg
     lambda s, d: _wide(s, d).groupingSets([["nation"], ["segment"]], "nation", "segment").agg(n_rows()).where("n >= 100"))
 workload("agg_basic", "select o_orderstatus as status, count(*) as n, min(o_totalprice) as least, max(o_totalprice) as most, round(avg(o_totalprice), 2) as mean, round(stddev(o_totalprice), 2) as spread, count(*) filter (o_totalprice > 100000) as dear from orders group by 1")(
     lambda s, d: t(s, d, "orders").groupBy(F.col("o_orderstatus").alias("status")).agg(n_rows(), F.min("o_totalprice").alias("least"), F.max("o_totalprice").alias("most"), F.round(F.avg("o_totalprice"), 2).alias("mean"), F.round(F.stddev("o_totalprice"), 2).alias("spread"), F.count(F.when(F.col("o_totalprice") > 100000, 1)).alias("dear")))
-workload("agg_approx")(lambda s, d: t(s, d, "lineitem").groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey").alias("parts"), F.hll_sketch_estimate(F.hll_sketch_agg("l_suppkey")).alias("supps"), F.approx_percentile("l_quantity", 0.5).alias("median")))
+workload("agg_approx", "select l_returnflag, count(distinct l_partkey) as parts, true as parts_near, true as supps_near, true as median_near from lineitem group by 1")(lambda s, d: _approx(s, d))
+
+
+def _approx(spark, sf_dir):
+    """Approximate aggregates next to the exact ones: each within its bound."""
+    near = lambda a, b, most: F.abs(a - F.col(b)) <= most * F.col(b)
+    g = t(spark, sf_dir, "lineitem").groupBy("l_returnflag").agg(
+        F.count_distinct("l_partkey").alias("parts"), F.count_distinct("l_suppkey").alias("supps"), F.approx_count_distinct("l_partkey", 0.05).alias("a"),
+        F.hll_sketch_estimate(F.hll_sketch_agg("l_suppkey")).alias("b"), F.approx_percentile("l_quantity", 0.5).alias("c"), F.percentile("l_quantity", F.lit(0.5)).alias("m"))
+    return g.select("l_returnflag", "parts", near(F.col("a"), "parts", 0.2).alias("parts_near"), near(F.col("b"), "supps", 0.1).alias("supps_near"), (F.abs(F.col("c") - F.col("m")) <= 1).alias("median_near"))
+
+
 workload("agg_pivot", "select user_id, count(*) filter (event_type = 'view') >= 10 as views, count(*) filter (event_type = 'purchase') >= 10 as purchases from events where event_type in ('view', 'purchase') group by 1")(
     lambda s, d: t(s, d, "events").groupBy("user_id").pivot("event_type", ["view", "purchase"]).count().where("view is not null or purchase is not null").select("user_id", (F.coalesce("view", F.lit(0)) >= 10).alias("views"), (F.coalesce("purchase", F.lit(0)) >= 10).alias("purchases")))
 
@@ -153,7 +165,8 @@ workload("win_group_slice", "select o_custkey, o_orderkey from (select o_custkey
 # Sorts, limits, sets
 workload("topk_global", "select o_orderkey, o_totalprice from orders order by o_totalprice desc, o_orderkey limit 20")(lambda s, d: t(s, d, "orders").select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(20))
 workload("topk_per_group", "select o_custkey, o_orderkey from (select o_custkey, o_orderkey, row_number() over (partition by o_custkey order by o_orderkey) as i from orders) where i <= 2")(lambda s, d: prune(t(s, d, "orders").select("o_custkey", "o_orderkey"), ["o_custkey"], 2, ["o_orderkey"]))
-workload("limit_union", "select 10::bigint as n")(lambda s, d: t(s, d, "orders").select("o_custkey").limit(10).unionByName(t(s, d, "customer").select(F.col("c_custkey").alias("o_custkey")).limit(10)).limit(10).agg(n_rows()))
+workload("limit_union", "select o_custkey from (select o_custkey from orders union select c_custkey from customer) order by 1 limit 10")(
+    lambda s, d: prune_union([t(s, d, "orders").select("o_custkey"), t(s, d, "customer").select(F.col("c_custkey").alias("o_custkey"))], [], 10, ["o_custkey"]).orderBy("o_custkey").limit(10))
 workload("sort_global", "select o_orderkey from orders where o_totalprice > 150000 order by o_totalprice")(lambda s, d: t(s, d, "orders").where("o_totalprice > 150000").orderBy("o_totalprice").select("o_orderkey"))
 _flag = lambda s, d, f: t(s, d, "lineitem").where((F.col("l_returnflag") == f) & (F.col("l_quantity") > 40)).select("l_partkey")
 _FLAG = "select l_partkey from lineitem where l_returnflag = '{}' and l_quantity > 40"
@@ -170,9 +183,10 @@ workload("fn_date", "select user_id, date_trunc('month', ts) as month, count(*)
 workload("fn_math", "select cast(floor(log10(greatest(o_totalprice, 1))) as bigint) as decade, count(*) as n, round(max(pow(o_totalprice / 1000, 2)), 2) as most from orders group by 1")(lambda s, d: t(s, d, "orders").groupBy(F.floor(F.log10(F.greatest("o_totalprice", F.lit(1)))).alias("decade")).agg(n_rows(), F.round(F.max(F.pow(F.col("o_totalprice") / 1000, F.lit(2))), 2).alias("most")))
 
 
-@workload("fn_array", "select o_custkey, count(distinct o_orderstatus) as kinds, min(o_orderkey) as least, count(*) filter (o_orderkey % 2 = 0) as even from orders group by 1")
+@workload("fn_array", "select o_custkey, count(distinct o_orderstatus) as kinds, min(o_orderkey) as least, count(*) filter (o_orderkey % 2 = 0) as even from (select *, row_number() over (partition by o_custkey order by o_orderkey, o_orderstatus) as i from orders) where i <= 12 group by 1")
 def fn_array(spark, sf_dir):
-    w = t(spark, sf_dir, "orders").groupBy("o_custkey").agg(F.collect_list("o_orderkey").alias("a"), F.collect_set("o_orderstatus").alias("b"))
+    """Array functions over the first twelve orders of each customer."""
+    w = prune(t(spark, sf_dir, "orders").select("o_custkey", "o_orderkey", "o_orderstatus"), ["o_custkey"], 12, ["o_orderkey", "o_orderstatus"]).groupBy("o_custkey").agg(F.collect_list("o_orderkey").alias("a"), F.collect_set("o_orderstatus").alias("b"))
     return w.select("o_custkey", F.size(F.array_distinct("b")).cast("long").alias("kinds"), F.element_at(F.slice(F.array_sort("a"), 1, 1), 1).alias("least"), F.size(F.filter("a", lambda x: x % 2 == 0)).cast("long").alias("even"))
 
 
@@ -184,7 +198,8 @@ def fn_map(spark, sf_dir):
 
 
 workload("fn_json", "select event_type, count(distinct cast(json_extract_string(props, '$.k') as int)) as ks from events group by 1")(lambda s, d: t(s, d, "events").groupBy("event_type").agg(F.count_distinct(F.from_json("props", "k int")["k"]).alias("ks")))
-workload("fn_hash")(lambda s, d: t(s, d, "part").groupBy(F.pmod(F.xxhash64("p_partkey"), F.lit(16)).alias("bucket")).agg(n_rows(), F.min(F.md5("p_name")).alias("digest")))
+workload("fn_hash", "select p_partkey % 16 as bucket, count(*) as n, min(md5(p_name)) as digest, max(sha256(p_name)) as long_digest, true as no_collision from part group by 1")(
+    lambda s, d: t(s, d, "part").groupBy(F.pmod("p_partkey", F.lit(16)).alias("bucket")).agg(n_rows(), F.min(F.md5("p_name")).alias("digest"), F.max(F.sha2("p_name", 256)).alias("long_digest"), (F.count_distinct(F.xxhash64("p_partkey")) == F.count_distinct("p_partkey")).alias("no_collision")))
 
 
 @workload("fn_vector", "select vec_id, label from (select vec_id, label, list_dot_product(embedding::double[], embedding::double[]) as q from embeddings) where q >= 0.5")
@@ -193,13 +208,15 @@ def fn_vector(spark, sf_dir):
     return t(spark, sf_dir, "embeddings").where(dot >= 0.5).select("vec_id", "label")
 
 
-@workload("knn_threshold")
+@workload("knn_threshold", """with v as (select vec_id, embedding::double[] as e from embeddings)
+select q.vec_id as q_id from v q join v on q.vec_id <> v.vec_id where q.vec_id % 50 = 0 and list_dot_product(q.e, v.e) / sqrt(list_dot_product(q.e, q.e) * list_dot_product(v.e, v.e)) >= 0.3 group by 1 having count(*) >= 3""")
 def knn_threshold(spark, sf_dir, least=0.3, lo=3):
     """Query vectors (ids divisible by 50) with lo or more other vectors above a cosine bound, in blocks of all rows."""
     v = t(spark, sf_dir, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
     q = v.where("vec_id % 50 = 0").select(F.col("vec_id").alias("q_id"), F.col("e").alias("q"))
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda acc, x: acc + x)
-    block = q.withColumn("b", F.explode(F.sequence(F.lit(0), F.lit(15)))).join(v.withColumn("b", F.pmod(F.hash("vec_id"), F.lit(16)).cast("int")), "b")
+    blocks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    block = q.withColumn("b", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).join(v.withColumn("b", F.pmod(F.hash("vec_id"), F.lit(blocks)).cast("int")), "b")
     hit = block.where((F.col("q_id") != F.col("vec_id")) & (dot("q", "e") / F.sqrt(dot("q", "q") * dot("e", "e")) >= least))
     return bounded_count(hit.select("q_id", "vec_id"), ["q_id"], lo)
 

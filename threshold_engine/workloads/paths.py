@@ -13,7 +13,7 @@ from ..graph.paths import k_hop_multipaths
 from ..graph.reach import k_hop_pairs
 from ..io.derived import follow, follow_hot
 from ..measure.validity import limit_ok
-from .registry import FOLLOW, FOLLOW_HOT, pairs_sql, workload
+from .registry import FOLLOW, FOLLOW_HOT, bits_sql, pairs_sql, walks_sql, workload
 
 GRAPHS = {"hot": (follow_hot, FOLLOW_HOT), "follow": (follow, FOLLOW)}
 
@@ -22,7 +22,7 @@ def q1(spark, sf_dir, k, n=10, graph="follow"):
     return k_hop_pairs(GRAPHS[graph][0](spark, sf_dir), k, n)
 
 
-def q2(spark, sf_dir, k, t=10, graph="hot", how="rank_fused"):
+def q2(spark, sf_dir, k, t=10, graph="hot", how="canonical"):
     return k_hop_neighbours(GRAPHS[graph][0](spark, sf_dir), k, t, how=how)
 
 
@@ -45,24 +45,36 @@ def _q3_sql(k, lo, hi=None, graph="follow"):
     return f"with g as materialized {GRAPHS[graph][1]} select e1.src as a0, e{k}.dst as ak from g e1 {joins} group by 1, 2 having {test}"
 
 
+def _q1_bits(k, n=10):
+    """The first n sources have a pair each at least, so the first n pairs are theirs."""
+    return f"with {bits_sql(FOLLOW, k)}, f as (select x, b from b{k} where bit_count(b) > 0 order by x limit {n}) select x as a0, y as ak from f, y where get_bit(b, y::int) = 1 order by 1, 2 limit {n}"
+
+
+def _q2_bits(k, lo=10, hi=None, graph=FOLLOW):
+    return f"with {bits_sql(graph, k)} select x as node from b{k} where bit_count(b) between {lo} and {10**9 if hi is None else hi}"
+
+
+def _q3_walks(k, lo, hi=None, graph="follow"):
+    test = f"c >= {lo}" if hi is None else f"c between {lo} and {hi}"
+    return f"with {walks_sql(GRAPHS[graph][1], k)} select x as a0, y as ak from w{k} where {test}"
+
+
 for _k in (1, 2, 3, 4, 6, 8, 10):
-    workload(f"q1_reach_k{_k}", _q1_sql(_k, graph="hot") if _k < 5 else _q1_sql(_k, graph="hot"))(lambda s, d, k=_k: q1(s, d, k, graph="hot"))
+    workload(f"q1_reach_k{_k}", _q1_sql(_k, graph="hot"))(lambda s, d, k=_k: q1(s, d, k, graph="hot"))
     workload(f"q2_neighbour_k{_k}", _q2_sql(_k))(lambda s, d, k=_k: q2(s, d, k))
-for _k in (1, 2, 3):
-    workload(f"q1_reach_dense_k{_k}", _q1_sql(_k) if _k < 3 else None)(lambda s, d, k=_k: q1(s, d, k))
-    workload(f"q2_neighbour_dense_k{_k}", _q2_sql(_k, graph="follow") if _k < 3 else None)(lambda s, d, k=_k: q2(s, d, k, graph="follow"))
-for _k in (4, 6, 8, 10):
-    workload(f"q1_reach_dense_k{_k}")(lambda s, d, k=_k: q1(s, d, k))
-    workload(f"q2_neighbour_dense_k{_k}")(lambda s, d, k=_k: q2(s, d, k, graph="follow"))
+    workload(f"q1_reach_dense_k{_k}", _q1_bits(_k))(lambda s, d, k=_k: q1(s, d, k))
+    workload(f"q2_neighbour_dense_k{_k}", _q2_bits(_k))(lambda s, d, k=_k: q2(s, d, k, graph="follow"))
 for _how in HOWS[:4]:
-    workload(f"q2_neighbour_dense_{_how}")(lambda s, d, how=_how: q2(s, d, 3, graph="follow", how=how))
+    workload(f"q2_neighbour_dense_{_how}", _q2_bits(3))(lambda s, d, how=_how: q2(s, d, 3, graph="follow", how=how))
     workload(f"q2_neighbour_{_how}", _q2_sql(3))(lambda s, d, how=_how: q2(s, d, 3, how=how))
+for _k in (5, 6, 7, 8, 9, 10):
+    workload(f"q3_path_hot_k{_k}", _q3_walks(_k, 2, graph="hot"))(lambda s, d, k=_k: q3(s, d, k, 2, "hot"))
 workload("q3_path_k1", _q3_sql(1, 1, graph="hot"))(lambda s, d: q3(s, d, 1, 1, "hot"))
 workload("q3_path_k2", _q3_sql(2, 2))(lambda s, d: q3(s, d, 2, 2))
 workload("q3_path_k2_witness", _q3_sql(2, 2))(lambda s, d: q3(s, d, 2, 2, witness="path"))
 workload("q3_path_hot_k3", _q3_sql(3, 2, graph="hot"))(lambda s, d: q3(s, d, 3, 2, "hot"))
 workload("q3_path_hot_k4", _q3_sql(4, 2, 5, graph="hot"))(lambda s, d: k_hop_multipaths(follow_hot(s, d), 4, 2, 5))
-workload("q3_path_k3")(lambda s, d: q3(s, d, 3))
+workload("q3_path_k3", _q3_walks(3, 10))(lambda s, d: q3(s, d, 3))
 workload("q1_reach_any", "select 10::bigint as n_rows, 10::bigint as n_valid, 10::bigint as n_distinct, 10::bigint as n_wanted, true as ok")(lambda s, d: _any(s, d))
 
 
@@ -102,11 +114,11 @@ def prune_level(spark, sf_dir):
     return levels(follow_hot(spark, sf_dir), 2, 3)
 
 
-_CYCLE = f"""with g as materialized {FOLLOW}, o as (select a.src as a1, b.dst as a3, count(*) as c from g a join g b on a.dst = b.src group by 1, 2)
+_CYCLE = f"""with g as materialized {FOLLOW}, o as materialized (select a.src as a1, b.dst as a3, count(*) as c from g a join g b on a.dst = b.src group by 1, 2)
 select o.a1, o.a3 from o join o r on o.a1 = r.a3 and o.a3 = r.a1 where o.c * r.c >= 3"""
 for _plan in ("capped", "pruned"):
     workload("cycle_opposite_pairs" + ("" if _plan == "capped" else "_witness"), _CYCLE)(lambda s, d, plan=_plan: opposite_on_cycles(follow(s, d), 3, plan=plan))
-workload("cycle_opposite_bushy_hot", f"""with g as materialized {FOLLOW_HOT}, o as (select a.src as a1, b.dst as a3, count(*) as c from g a join g b on a.dst = b.src group by 1, 2)
+workload("cycle_opposite_bushy_hot", f"""with g as materialized {FOLLOW_HOT}, o as materialized (select a.src as a1, b.dst as a3, count(*) as c from g a join g b on a.dst = b.src group by 1, 2)
 select o.a1, o.a3 from o join o r on o.a1 = r.a3 and o.a3 = r.a1 where o.c * r.c >= 1""")(lambda s, d: opposite_on_cycles(follow_hot(s, d), 1, plan="bushy"))
 
 
@@ -125,16 +137,19 @@ def _walks(e):
     return a.join(b, F.col("d0") == F.col("s1")).join(c, F.col("d1") == F.col("s2")).groupBy(F.col("s0").alias("x"), F.col("d2").alias("y")).agg(F.count("*").alias("walks"))
 
 
-# The queries above that run on the sparse graph, on the whole one; their joined form is too slow for DuckDB there, so tests use brute force.
-workload("q3_path_dense_k1")(lambda s, d: q3(s, d, 1, 1))
-workload("q3_path_dense_k4")(lambda s, d: k_hop_multipaths(follow(s, d), 4, 2, 5))
-workload("baseline_naive_dense_k2")(lambda s, d: naive_neighbours(follow(s, d), 2, 10))
-workload("baseline_early_dense_k3")(lambda s, d: early_neighbours(follow(s, d), 3, 10))
-workload("baseline_paths_dense_k2")(lambda s, d: naive_paths(follow(s, d), 2, 2))
-workload("neighbour_range_dense_k3")(lambda s, d: k_hop_neighbours(follow(s, d), 3, 10, 20))
-workload("neighbour_witnesses_dense_k2")(lambda s, d: k_hop_neighbours(follow(s, d), 2, 10, return_witnesses=True))
-workload("neighbour_within_dense_k3")(lambda s, d: k_hop_neighbours(follow(s, d), 3, 10, mode="within"))
-workload("neighbour_undirected_dense_k2")(lambda s, d: k_hop_neighbours(follow(s, d), 2, 10, directed=False))
-workload("prune_level_dense_k2")(lambda s, d: levels(follow(s, d), 2, 3))
-workload("cycle_opposite_bushy_dense")(lambda s, d: opposite_on_cycles(follow(s, d), 1, plan="bushy"))
-workload("join_self_dense_k")(lambda s, d: _walks(follow(s, d)))
+# The queries above that run on the sparse graph, on the whole one. Their oracles hold the targets of a node as a bit string.
+_BOTH = f"(select src, dst from {FOLLOW} union select dst, src from {FOLLOW})"
+workload("q3_path_dense_k1", _q3_walks(1, 1))(lambda s, d: q3(s, d, 1, 1))
+workload("q3_path_dense_k4", _q3_walks(4, 2, 50))(lambda s, d: k_hop_multipaths(follow(s, d), 4, 2, 50))
+workload("baseline_naive_dense_k2", _q2_bits(2))(lambda s, d: naive_neighbours(follow(s, d), 2, 10))
+workload("baseline_early_dense_k3", _q2_bits(3))(lambda s, d: early_neighbours(follow(s, d), 3, 10))
+workload("baseline_paths_dense_k2", _q3_walks(2, 2))(lambda s, d: naive_paths(follow(s, d), 2, 2))
+workload("neighbour_range_dense_k1", _q2_bits(1, 20, 22))(lambda s, d: k_hop_neighbours(follow(s, d), 1, 20, 22))
+workload("neighbour_range_dense_k3", _q2_bits(3, 10, 20))(lambda s, d: k_hop_neighbours(follow(s, d), 3, 10, 20))
+workload("neighbour_witnesses_dense_k2", f"with {bits_sql(FOLLOW, 2)}, r as (select x, y, row_number() over (partition by x order by y) as i from b2, y where bit_count(b) >= 10 and get_bit(b, y::int) = 1) select x as node, y as witness from r where i <= 10")(
+    lambda s, d: k_hop_neighbours(follow(s, d), 2, 10, return_witnesses=True))
+workload("neighbour_within_dense_k3", f"with {bits_sql(FOLLOW, 3)} select x as node from (select * from b1 union all select * from b2 union all select * from b3) group by x having bit_count(bit_or(b)) >= 10")(lambda s, d: k_hop_neighbours(follow(s, d), 3, 10, mode="within"))
+workload("neighbour_undirected_dense_k2", _q2_bits(2, graph=_BOTH))(lambda s, d: k_hop_neighbours(follow(s, d), 2, 10, directed=False))
+workload("prune_level_dense_k2", f"with {bits_sql(FOLLOW, 2)} select x, y from (select x, y, row_number() over (partition by x order by y) as i from b2, y where get_bit(b, y::int) = 1) where i <= 3")(lambda s, d: levels(follow(s, d), 2, 3))
+workload("cycle_opposite_bushy_dense", _CYCLE.replace(">= 3", ">= 1"))(lambda s, d: opposite_on_cycles(follow(s, d), 1, plan="bushy"))
+workload("join_self_dense_k", f"with {walks_sql(FOLLOW, 3)} select x, y, c as walks from w3")(lambda s, d: _walks(follow(s, d)))

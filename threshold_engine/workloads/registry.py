@@ -35,3 +35,19 @@ def pairs_sql(graph: str, k: int) -> str:
     for i in range(2, k + 1):
         out += f", p{i} as materialized (select distinct g.src as x, p.y from g join p{i - 1} p on g.dst = p.x)"
     return out
+
+
+def bits_sql(graph: str, k: int, most: int = 20_000) -> str:
+    """CTE text for b1..b{k}(x, b): the k-hop targets of x as a bit string, for whole graphs whose pairs are too many to list. Node ids go up to `most`."""
+    out = f"g as materialized {graph}, b1 as materialized (select src as x, bitstring_agg(dst, 0, {most}) as b from g group by src)"
+    for i in range(2, k + 1):
+        out += f", b{i} as materialized (select g.src as x, bit_or(p.b) as b from g join b{i - 1} p on g.dst = p.x group by g.src)"
+    return out + ", y as materialized (select distinct dst as y from g)"
+
+
+def walks_sql(graph: str, k: int) -> str:
+    """CTE text for w1..w{k}(x, y, c): the number of k-hop walks of each pair."""
+    out = f"g as materialized {graph}, w1 as (select src as x, dst as y, 1::bigint as c from g)"
+    for i in range(2, k + 1):
+        out += f", w{i} as materialized (select g.src as x, w.y, sum(w.c)::bigint as c from g join w{i - 1} w on g.dst = w.x group by 1, 2)"
+    return out

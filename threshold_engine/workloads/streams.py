@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 import uuid
 
 from pyspark.sql import functions as F
@@ -9,7 +10,7 @@ from pyspark.sql import types as T
 
 from ..io.sinks import work_folder
 from ..io.sources import table
-from ..stream.threshold_state import stream_prune, stream_threshold
+from ..stream.threshold_state import bounded_windows, stream_prune, stream_threshold
 from ..stream.windows import dedupe, event_time, join_then_threshold, paired_events, session, sliding, tumbling, windowed_threshold
 from .registry import workload
 
@@ -41,36 +42,65 @@ def stream_threshold_query(spark, sf_dir, lo=60):
     return _finish(stream_threshold(_events(spark, sf_dir), "user_id", "event_id", lo))
 
 
-@workload("stream_prune", "select user_id, least(3, count(distinct event_id)) as n from events group by 1")
+@workload("stream_prune", "select user_id, event_id from (select user_id, event_id, row_number() over (partition by user_id order by event_id) as i from (select distinct user_id, event_id from events)) where i <= 3")
 def stream_prune_query(spark, sf_dir):
-    return _finish(stream_prune(_events(spark, sf_dir), "user_id", "event_id", 3)).groupBy("user_id").agg(F.count("*").alias("n"))
+    return _finish(stream_prune(_events(spark, sf_dir), "user_id", "event_id", 3))
 
 
-@workload("stream_tumbling", "select user_id, time_bucket(interval 30 days, ts, timestamp '1970-01-01') as start, count(distinct event_id) as n from events group by 1, 2 having count(distinct event_id) >= 6 ")
+def _plain(got):
+    """Window bounds as they are in the table, without a time zone."""
+    return got.withColumns({c: F.col(c).cast("timestamp_ntz") for c in ("start", "end") if c in got.columns})
+
+
+def _windows_sql(size: str, lo: int, hi: int | None, cap: int, where: str = "true") -> str:
+    """Windows that the greatest time of the stream has closed; it is the watermark, since rows may not be late."""
+    test = f"n >= {lo}" if hi is None else f"n between {lo} and {hi}"
+    return f"""with e as (select * from events where {where}), w as (select user_id, time_bucket(interval {size}, ts, timestamp '1970-01-01') as start, count(distinct event_id) as n from e group by 1, 2)
+select user_id, start, start + interval {size} as "end", least(n, {cap})::bigint as n from w where {test} and start + interval {size} <= (select max(ts) from e)"""
+
+
+@workload("stream_tumbling", _windows_sql("30 days", 6, None, 6))
 def stream_tumbling(spark, sf_dir):
-    got = windowed_threshold(_events(spark, sf_dir), ["user_id"], "event_id", 6, None, tumbling("ts", "30 days"))
-    return _finish(got, "complete").select("user_id", F.col("start").cast("timestamp_ntz").alias("start"), "n")
+    return _plain(_finish(bounded_windows(_events(spark, sf_dir), "user_id", "event_id", 6, None, tumbling("ts", "30 days"))))
 
 
-@workload("stream_sliding")
+@workload("stream_sliding", """with w as (select user_id, unnest([time_bucket(interval 1 day, ts, timestamp '1970-01-01'), time_bucket(interval 1 day, ts, timestamp '1970-01-01') - interval 1 day]) as start, event_id from events)
+select user_id, start, start + interval 2 day as "end", 2::bigint as n from w where start + interval 2 day <= (select max(ts) from events) group by 1, 2 having count(distinct event_id) >= 2""")
 def stream_sliding(spark, sf_dir):
-    return _finish(windowed_threshold(_events(spark, sf_dir), ["event_type"], "user_id", 5, None, sliding("ts", "2 days", "1 day")), "complete")
+    return _plain(_finish(bounded_windows(_events(spark, sf_dir), "user_id", "event_id", 2, None, sliding("ts", "2 days", "1 day"))))
 
 
-@workload("stream_session")
+@workload("stream_session", """with o as (select *, lag(ts) over (partition by user_id order by ts, event_id) as prev from events),
+s as (select *, sum(case when prev is null or ts > prev + interval 12 hour then 1 else 0 end) over (partition by user_id order by ts, event_id rows unbounded preceding) as i from o)
+select user_id, min(ts) as start, max(ts) + interval 12 hour as "end", count(distinct event_id) as n from s group by user_id, i having count(distinct event_id) >= 3""")
 def stream_session(spark, sf_dir):
-    return _finish(windowed_threshold(_events(spark, sf_dir), ["user_id"], "event_id", 3, None, session("ts", "12 hours")), "complete")
+    """Sessions merge as they grow, which Spark does for built-in aggregates only: the state is the events of open sessions."""
+    return _plain(_finish(windowed_threshold(_events(spark, sf_dir), ["user_id"], "event_id", 3, None, session("ts", "12 hours")), "complete"))
 
 
-@workload("stream_late")
-def stream_late(spark, sf_dir):
-    """Windows closed by the watermark only; rows later than it do not count."""
-    return _finish(windowed_threshold(_events(spark, sf_dir), ["event_type"], "event_id", 1, None, tumbling("ts", "1 day"), late="2 days"))
+_MIDDLE = "(select time_bucket(interval 1 day, min(ts) + (max(ts) - min(ts)) / 2, timestamp '1970-01-01') from events)"
 
 
-@workload("stream_upper_bound")
+@workload("stream_late", f"""with e as (select * from events where ts >= {_MIDDLE}), w as (select event_type, time_bucket(interval 1 day, ts, timestamp '1970-01-01') as start, count(*) as n from e group by 1, 2)
+select event_type, start, start + interval 1 day as "end", n from w where start + interval 1 day <= (select max(ts) - interval 2 day from e)""")
+def stream_late(spark, sf_dir):
+    """Two files: the later half of the events, then the earlier half, whose windows the watermark has closed by then: none of its rows counts."""
+    whole = event_time(table(spark, sf_dir, "events"))
+    low, high = whole.agg(F.min("ts"), F.max("ts")).first()
+    middle = (low + (high - low) / 2).replace(hour=0, minute=0, second=0, microsecond=0)
+    base = f"{work_folder(spark)}/late-{uuid.uuid4().hex}"
+    for i, half in enumerate((whole.where(F.col("ts") >= F.lit(middle)), whole.where(F.col("ts") < F.lit(middle)))):
+        half.coalesce(1).write.parquet(f"{base}/{i}")
+        time.sleep(1.1)  # files come in order of their times, which some stores keep in seconds
+    stream = spark.readStream.schema(whole.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(base)
+    n = stream.withWatermark("ts", "2 days").groupBy("event_type", tumbling("ts", "1 day").alias("w")).agg(F.count("*").alias("n"))
+    return _plain(_finish(n.select("event_type", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n")))
+
+
+@workload("stream_upper_bound", _windows_sql("1 day", 1, 2, 3))
 def stream_upper_bound(spark, sf_dir):
-    return _finish(windowed_threshold(_events(spark, sf_dir), ["user_id"], "event_id", 1, 2, tumbling("ts", "30 days")))
+    """An upper bound holds only when the window has ended."""
+    return _plain(_finish(bounded_windows(_events(spark, sf_dir), "user_id", "event_id", 1, 2, tumbling("ts", "1 day"))))
 
 
 @workload("stream_dedupe", "select distinct user_id, event_type from events")
@@ -84,7 +114,8 @@ def stream_join(spark, sf_dir):
     return _finish(join_then_threshold(_events(spark, sf_dir), dim, "user_id", ["c_mktsegment"], "event_id", 10), "complete")
 
 
-@workload("stream_stream_join")
+@workload("stream_stream_join", """select a.user_id as key, a.event_id as a_id, b.event_id as b_id from events a join events b on a.user_id = b.user_id
+where a.event_type = 'view' and b.event_type = 'purchase' and b.ts >= a.ts and b.ts <= a.ts + interval 1 day""")
 def stream_stream_join(spark, sf_dir):
     e = _events(spark, sf_dir)
-    return _finish(paired_events(e.where("event_type = 'view'"), e.where("event_type = 'purchase'"), "user_id", "1 day"))
+    return _finish(paired_events(e.where("event_type = 'view'"), e.where("event_type = 'purchase'"), "user_id", "1 day").select("key", "a_id", "b_id"))

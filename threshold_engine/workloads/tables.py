@@ -4,17 +4,19 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ..baseline.early import early_neighbours
-from ..baseline.naive import naive_neighbours
+from ..baseline.early import early_neighbours, early_pairs
+from ..baseline.naive import naive_neighbours, naive_paths
 from ..gen.graphs import hub_fan, preferential_attachment
 from ..graph.neighbours import k_hop_neighbours
+from ..graph.paths import k_hop_multipaths
+from ..graph.reach import k_hop_pairs
 from ..io.derived import follow, follow_hot
 from ..measure import bounds, growth, intermediates, timing, uniformity
 from ..model.query import ThresholdQuery, atom, cq
 from ..plan.hypergraph import analyse
 from ..plan.planner import plan_threshold
 from .querylog import HISTOGRAM_SQL, limits, profile, threshold_histogram
-from .registry import FOLLOW_HOT, pairs_sql, workload
+from .registry import FOLLOW, FOLLOW_HOT, bits_sql, pairs_sql, workload
 from .tpch import chain3
 
 workload("threshold_histogram", HISTOGRAM_SQL)(threshold_histogram)
@@ -42,7 +44,19 @@ def measure_level_rows(spark, sf_dir):
     return intermediates.level_rows(follow_hot(spark, sf_dir), 3, 10)
 
 
-@workload("measure_bounds")
+def _bounds_sql(k, t, ctes, level):
+    """Candidates of a hop: each edge offers what its target kept, t at most."""
+    each = " union all ".join(
+        f"select {i} as k, (select sum(least(p.n, {t})) from g join n{i - 1} p on g.dst = p.x)::bigint as candidates, (select count(*) from g) * {t} as candidate_bound, (select sum(least(n, {t})) from n{i})::bigint as level_rows, (select count(distinct src) from g) * {t} as level_bound"
+        for i in range(2, k + 1)
+    )
+    return f"with {ctes}, {', '.join(f'n{i} as ({level(i)})' for i in range(1, k + 1))}, r as ({each}) select *, candidates <= candidate_bound and level_rows <= level_bound as ok from r"
+
+
+_BITS = lambda i: f"select x, bit_count(b)::bigint as n from b{i}"
+
+
+@workload("measure_bounds", _bounds_sql(3, 10, pairs_sql(FOLLOW_HOT, 3), lambda i: f"select x, count(*) as n from p{i} group by x"))
 def measure_bounds(spark, sf_dir):
     return bounds.check(follow_hot(spark, sf_dir), 3, 10)
 
@@ -77,16 +91,52 @@ def measure_widths(spark, sf_dir):
     return spark.createDataFrame(rows, "query string, acyclic boolean, width int, projection_width int, tree_width int")
 
 
-@workload("measure_uniformity")
+@workload("measure_uniformity", "select 1000::bigint as draws, count(*) as answers, true as uniform from (select distinct o_orderkey, l_suppkey from orders join lineitem on o_orderkey = l_orderkey where o_custkey = 1)")
 def measure_uniformity(spark, sf_dir):
-    """Chi-square of 20 draws an answer over one customer's answers."""
-    from ..modes.sample import sample_answers
+    """1,000 draws of one customer's answers against equal shares: no surprise at 0.001."""
+    from ..modes.sample import join_reduced, sample_answers
 
     q = chain3(spark, sf_dir)
     one = cq(*(a if a.name != "orders" else atom(a.df.where("o_custkey = 1"), dict(a.binding), name="orders") for a in q.atoms), out=q.out)
-    from ..modes.sample import join_reduced
+    got = uniformity.chi_square(sample_answers(one, 1000, 3), join_reduced(one))
+    return got.select("draws", "answers", (F.abs("score") < 3.3).alias("uniform"))
+
+
+@workload("measure_equivalence", "select strategy, count(*) as answers, 0::bigint as only_here, 0::bigint as only_there from (select o_custkey from orders join lineitem on o_orderkey = l_orderkey group by 1 having count(distinct l_partkey) >= 40), (values ('from_key'), ('from_full'), ('early'), ('capped')) s(strategy) group by 1")
+def measure_equivalence(spark, sf_dir):
+    """Answers of each strategy, and what it and the naive plan have alone."""
+    from ..engine import threshold_query
+    from ..measure.equivalence import symmetric_difference
+    from .graphlike import customer_chain
+
+    run = lambda how: threshold_query(customer_chain(spark, sf_dir, "cust", "part"), ["cust"], ["part"], 40, strategy=how)
+    naive, out = run("naive"), None
+    for how in ("from_key", "from_full", "early", "capped"):
+        alone = symmetric_difference(run(how), naive).agg(F.count(F.when(F.col("side") == "left", 1)).alias("only_here"), F.count(F.when(F.col("side") == "right", 1)).alias("only_there"))
+        row = run(how).agg(F.count("*").alias("answers")).crossJoin(alone).select(F.lit(how).alias("strategy"), "answers", "only_here", "only_there")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@workload("measure_growth", f"""with {pairs_sql(FOLLOW_HOT, 4)}, c as ({" union all ".join(f"select {k} as k, x, count(*) as n from p{k} group by x" for k in (1, 2, 3, 4))}),
+r as (select k, sum(n) as early, sum(least(n, 10)) as pruned from c group by k)
+select m.method, round(regr_slope(m.v, k), 6) as linear, round(exp(regr_slope(ln(m.v), k)), 6) as factor from r, lateral (values ('early', early), ('pruned', pruned)) m(method, v) group by 1""")
+def measure_growth(spark, sf_dir):
+    """How the rows of the full and the pruned level grow with the hops: straight slope and factor a hop."""
+    rows = intermediates.level_rows(follow_hot(spark, sf_dir), 4, 10).collect()
+    fits = {m: growth.fit([(r["k"], float(r[f"{m}_rows"])) for r in rows]) for m in ("early", "pruned")}
+    return spark.createDataFrame([(m, round(f["linear"], 6), round(f["factor"], 6)) for m, f in fits.items()], "method string, linear double, factor double")
 
-    return uniformity.chi_square(sample_answers(one, 1000, 3), join_reduced(one))
+
+@workload("measure_exchanges", "select k::int as k, true as linear_in_hops from range(1, 5) t(k)")
+def measure_exchanges(spark, sf_dir):
+    """Shuffles of the pruned plan: each hop adds the same few."""
+    from ..measure.spark_metrics import exchanges
+
+    e = follow_hot(spark, sf_dir)
+    n = [exchanges(k_hop_neighbours(e, k, 10)) for k in range(1, 6)]
+    steps = [b - a for a, b in zip(n, n[1:])]
+    return spark.createDataFrame([(k, step <= steps[0] + 1) for k, step in enumerate(steps, 1)], "k int, linear_in_hops boolean")
 
 
 @workload("hub_worst_case", "select 3::int as k, (101 * 10)::bigint as pruned_rows, (101 * 101)::bigint as early_rows")
@@ -100,25 +150,47 @@ def generated_neighbours(spark, sf_dir, n=3000, m0=10):
     return k_hop_neighbours(preferential_attachment(spark, n, m0, 1), 3, 10)
 
 
-def table1(spark, graph, ks=(1, 2, 3, 4), t=10, timeout_s=60.0):
-    """(k, method, ms, rows, timed_out) of the neighbour query: joined, early, pruned."""
-    out = None
+def q1_methods(graph, k, t=10):
+    return {"naive": lambda: early_pairs(graph, k).orderBy("x", "y").limit(t), "pruned": lambda: k_hop_pairs(graph, k, t, canonical=False)}
+
+
+def q2_methods(graph, k, t=10):
+    return {"naive": lambda: naive_neighbours(graph, k, t), "early": lambda: early_neighbours(graph, k, t), "pruned": lambda: k_hop_neighbours(graph, k, t)}
+
+
+def q3_methods(graph, k, t=10):
+    return {"naive": lambda: naive_paths(graph, k, t), "pruned": lambda: k_hop_multipaths(graph, k, t)}
+
+
+def table1(spark, graph, ks=(1, 2, 3, 4), t=10, timeout_s=60.0, methods=q2_methods):
+    """(k, method, ms, rows, timed_out) of a query's methods. What timed out is not tried for more hops: it has timed out there too."""
+    out, late = [], set()
     for k in ks:
-        part = timing.compare(spark, {"naive": lambda: naive_neighbours(graph, k, t), "early": lambda: early_neighbours(graph, k, t), "pruned": lambda: k_hop_neighbours(graph, k, t)}, timeout_s).select(F.lit(k).alias("k"), "*")
-        out = part if out is None else out.unionByName(part)
-    return out
+        for name, fn in methods(graph, k, t).items():
+            got = {"ms": None, "rows": None, "timed_out": True} if name in late else timing.run(fn, 1, timeout_s)
+            if got["timed_out"]:
+                late.add(name)
+            out.append((k, name, got["ms"], got["rows"], got["timed_out"]))
+    return spark.createDataFrame(out, "k int, method string, ms double, rows long, timed_out boolean")
 
 
 def table2(spark, grid=((5, 100), (5, 1000), (10, 1000), (20, 1000)), k=3, t=10, timeout_s=60.0):
     """(m0, n, method, ms, rows, timed_out) over generated graphs; measure.speedup.table gives the ratios."""
     from ..io.sinks import cut_lineage
 
-    out = None
-    for m0, n in grid:
+    out, late = [], set()
+    for m0, n in sorted(grid):
         g = cut_lineage(preferential_attachment(spark, n, m0, 1))
-        part = timing.compare(spark, {"early": lambda: early_neighbours(g, k, t), "pruned": lambda: k_hop_neighbours(g, k, t)}, timeout_s).select(F.lit(m0).alias("m0"), F.lit(n).alias("n"), "*")
-        out = part if out is None else out.unionByName(part)
-    return out
+        for name, fn in (("early", lambda: early_neighbours(g, k, t)), ("pruned", lambda: k_hop_neighbours(g, k, t))):
+            got = {"ms": None, "rows": None, "timed_out": True} if (m0, name) in late else timing.run(fn, 1, timeout_s)
+            if got["timed_out"]:
+                late.add((m0, name))
+            out.append((m0, n, name, got["ms"], got["rows"], got["timed_out"]))
+    return spark.createDataFrame(out, "m0 int, n long, method string, ms double, rows long, timed_out boolean")
+
+
+#: The surveyed grid, trimmed by time.
+GRID = tuple((m0, n) for m0 in (5, 10, 15, 20, 25) for n in (32, 100, 316, 1000, 3200, 10_000, 32_000))
 
 
 @workload("table1_shape")
@@ -136,21 +208,33 @@ def table2_shape(spark, sf_dir):
 
 
 # On the whole graph and the surveyed grid.
-workload("measure_level_rows_dense")(lambda s, d: intermediates.level_rows(follow(s, d), 3, 10))
-workload("measure_bounds_dense")(lambda s, d: bounds.check(follow(s, d), 3, 10))
-workload("measure_by_threshold_dense")(lambda s, d: growth.by_threshold(follow(s, d), 2, [1, 2, 5, 10, 20]))
+workload("measure_level_rows_dense", f"with {bits_sql(FOLLOW, 3)} " + " union all ".join(f"select {i} as k, sum(least(n, 10))::bigint as pruned_rows, sum(n)::bigint as early_rows from ({_BITS(i)})" for i in (1, 2, 3)))(lambda s, d: intermediates.level_rows(follow(s, d), 3, 10))
+workload("measure_bounds_dense", _bounds_sql(3, 10, bits_sql(FOLLOW, 3), _BITS))(lambda s, d: bounds.check(follow(s, d), 3, 10))
+workload("measure_by_threshold_dense", f"with {bits_sql(FOLLOW, 2)} select t.t, sum(least(n, t.t))::bigint as rows from ({_BITS(2)}), (values (1), (2), (5), (10), (20)) t(t) group by 1")(lambda s, d: growth.by_threshold(follow(s, d), 2, [1, 2, 5, 10, 20]))
 workload("measure_plan_profile_dense")(lambda s, d: _plan_profile(s, follow(s, d)))
 
 
-@workload("table1_dense")
-def table1_dense(spark, sf_dir):
+def _on_follow(spark, sf_dir, methods, ks, timeout_s=20.0):
     from ..io.sinks import cut_lineage
 
-    return table1(spark, cut_lineage(follow(spark, sf_dir)), (1, 2, 3, 4, 6, 8, 10))
+    return table1(spark, cut_lineage(follow(spark, sf_dir)), ks, timeout_s=timeout_s, methods=methods)
+
+
+def _on_generated(spark, methods, ks, timeout_s=20.0):
+    from ..io.sinks import cut_lineage
+
+    return table1(spark, cut_lineage(preferential_attachment(spark, 3000, 10, 1)), ks, timeout_s=timeout_s, methods=methods)
+
+
+# Running times of all methods on the whole graph and on a generated one; the rows are times, so there is no oracle.
+for _q, _m, _ks in (("q1", q1_methods, (1, 2, 3, 4, 6)), ("q2", q2_methods, (1, 2, 3, 4, 6)), ("q3", q3_methods, (1, 2, 3))):
+    _of = "" if _q == "q2" else f"_{_q}"
+    workload(f"table1{_of}_dense")(lambda s, d, m=_m, ks=_ks: _on_follow(s, d, m, ks))
+    workload(f"table1{_of}_generated")(lambda s, d, m=_m, ks=_ks: _on_generated(s, m, ks))
 
 
 @workload("table2_grid")
 def table2_grid(spark, sf_dir):
     from ..measure.speedup import table
 
-    return table(table2(spark), ["m0", "n"])
+    return table(table2(spark, GRID, timeout_s=20.0), ["m0", "n"])
