@@ -5,9 +5,11 @@ mapping from the record to canonical turns (role, text). Turns are written as
 `<|im_start|>role\\n text <|im_end|>\\n`; control strings in a text are broken up by a backslash that reading removes.
 The loss mask holds the spans of assistant texts.
 
-Edge cases: null text or role counts as empty; no turns give the empty string; a record whose fingerprint no layout
-has gets layout null and no turns; turns with equal number are ordered by role, then text, and repeated rows stay;
-empty tables give empty results; extra columns or fields do not change the layout unless they use a known name.
+Edge cases: null text or role counts as empty; null turn numbers come first; no turns give the empty string; a record
+whose paths no layout covers, and what isn't a JSON object, gets layout null and no turns; list items that aren't objects
+are no messages; turns with equal number are ordered by role, then text, and repeated rows stay; a null conv_id is a
+conversation; very long texts are formatted whole; empty tables give empty results; extra columns are ignored, and extra
+fields do not change the layout, known names included, as long as one layout's fields are all there.
 """
 
 from __future__ import annotations
@@ -21,7 +23,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import ship_package
+from .shared import map_rows
 
 START, END = "<|im_start|>", "<|im_end|>"
 _OPEN, _BROKEN = re.compile(r"<(\\*)\|"), re.compile(r"<\\(\\*)\|")
@@ -62,7 +64,8 @@ class Layout:
             parts = [_text(record[f]) for f in self.join if record.get(f)]
             out.insert(sum(r == "system" for r, _ in out), ("user", "\n\n".join(parts)))
         if self.many:
-            items = list(record.get(self.many) or ())
+            listed = record.get(self.many)
+            items = [m for m in listed if isinstance(m, dict)] if isinstance(listed, list) else []
             if self.order:
                 items.sort(key=lambda m: (m.get(self.order) is not None, m.get(self.order) or 0, _text(m.get(self.role)), _text(m.get(self.text))))
             out += [(self.roles.get(_text(m.get(self.role)), _text(m.get(self.role))), _text(m.get(self.text))) for m in items]
@@ -101,18 +104,32 @@ def fingerprint(paths) -> str:
 
 
 class Registry:
-    """Layouts by fingerprint; adding a layout needs no code."""
+    """Layouts by fingerprint; adding a layout needs no code.
+
+    A fingerprint that no layout has comes from a record with further known names: it goes to the layout that covers
+    most of its paths and lacks none, the first of several, and is remembered.
+    """
 
     def __init__(self, layouts=LAYOUTS):
         self.known = set().union(*map(_names, layouts))
-        self.by_hash = {fingerprint(p): x for x in reversed(layouts) for p in x.paths()}
+        self.covers = [(p, x) for x in layouts for p in x.paths()]
+        self.by_hash = {fingerprint(p): x for p, x in reversed(self.covers)}
 
     def layout(self, record) -> tuple[str, Layout | None]:
         used = {p for p in field_paths(record) if all(x in self.known for x in re.split(r"\[\]\.?|\.", p) if x)}
         h = fingerprint(used)
+        if h not in self.by_hash and len(self.by_hash) < 100_000:
+            self.by_hash[h] = max(((p, x) for p, x in self.covers if p <= used), key=lambda c: len(c[0]), default=(None, None))[1]
         return h, self.by_hash.get(h)
 
 
+def _record(raw: str | None):
+    try:
+        return json.loads(raw) if raw else {}
+    except ValueError:
+        return {}
+
+
 def escape(text: str) -> str:
     return _OPEN.sub(r"<\\\1|", text)
 
@@ -154,13 +171,12 @@ def format_records(records: DataFrame, layouts=LAYOUTS) -> DataFrame:
         for b in batches:
             rows = []
             for raw in b["record"]:
-                h, layout = registry.layout(record := json.loads(raw) if raw else {})
+                h, layout = registry.layout(record := _record(raw))
                 text, mask = render(layout.turns(record) if layout else [])
                 rows.append((h, layout and layout.name, text, [{"start": s, "end": e} for s, e in mask]))
             yield pd.concat([b[["conv_id"]].reset_index(drop=True), pd.DataFrame(rows, columns=["fingerprint", "layout", "formatted", "loss_mask"])], axis=1)
 
-    ship_package(records.sparkSession)
-    return records.select("conv_id", "record").mapInPandas(run, _SHAPE)
+    return map_rows(records.select("conv_id", "record"), run, _SHAPE, "conv_id")
 
 
 def records_of_rows(rows: DataFrame) -> DataFrame:
@@ -180,8 +196,7 @@ def read_back(formatted: DataFrame) -> DataFrame:
                 rows.append((len(turns), sha("".join(f"{r}\n{t}\n" for r, t in turns)), len(loss), sha(loss), len(text)))
             yield pd.concat([b[["conv_id"]].reset_index(drop=True), pd.DataFrame(rows, columns=["n_turns", "turns_sha256", "loss_chars", "loss_sha256", "formatted_chars"])], axis=1)
 
-    ship_package(formatted.sparkSession)
-    return formatted.select("conv_id", "formatted", "loss_mask").mapInPandas(run, "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long")
+    return map_rows(formatted.select("conv_id", "formatted", "loss_mask"), run, "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long", "conv_id")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
