@@ -167,12 +167,12 @@ def test_toxicity_held_out(spark, sf):
 def test_cumulative_link_learns_order():
     rnd = np.random.default_rng(0)
     toxic_words = np.arange(100, 110)
-    docs, toxic = [], []
+    docs, grade = [], []
     for i in range(600):
         n = [0, 1, 4][i % 3]
         docs.append(np.sort(np.unique(np.r_[rnd.integers(1000, 3000, 30), rnd.choice(toxic_words, n, replace=False)])).astype(np.int32))
-        toxic.append(n > 0)
-    m = ordinal_toxicity.fit(docs, np.array(toxic))
+        grade.append(i % 3)
+    m = ordinal_toxicity.fit(docs, np.array(grade))
     e = np.array([m.scores(d).sum() for d in docs])
     assert e[0::3].mean() < 0.2 < 0.7 < e[1::3].mean() < e[2::3].mean() > 1.5
 
