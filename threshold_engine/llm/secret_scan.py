@@ -1,14 +1,14 @@
 """Secret scans: fixed patterns, and zstandard novelty of strings in sensitive contexts.
 
-A candidate is a run of secret-like characters close after a sensitive word. Its marginal size is what a
+A candidate is a run of secret-like characters close after a sensitive word, or what follows such a word in the run. Its marginal size is what a
 dictionary-primed zstandard frame needs for it; the dictionary holds the surrounding text and common identifiers,
 so known names and copies of the context cost next to nothing. Copies of the candidate itself and of its long varied
 pieces are taken out of the context first, since a secret written twice is still one. A candidate whose marginal bits a
 character reach `min_bits` is reported: nothing around it explains it. For candidates of few kinds of characters
 `min_bits` shrinks with the bits that such characters can hold.
 
-Edge cases: a null text has no spans and n_* of 0; spans are code points, end exclusive, and whole texts are read;
-equal rows give equal results; an empty table gives an empty result; extra columns are ignored by the query and
+Edge cases: a null text has no spans and n_* of 0; spans are code points, end exclusive; whole texts are read, in time
+that grows with their length; no two novel spans overlap; equal rows give equal results; a null doc_id keeps its row; an empty table gives an empty result; extra columns are ignored by the query and
 kept by `mask`.
 """
 
@@ -23,7 +23,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import ship_package
+from .shared import map_rows, ship_package
 
 KINDS = ("assign", "access", "hex", "novel")
 # The base patterns.
@@ -36,6 +36,7 @@ _CANDIDATE = re.compile(r"[A-Za-z0-9+/_=.~-]{16,}")
 _VARIED = (re.compile(r"[0-9]"), re.compile(r"[A-Za-z]"))
 REACH, AROUND, MIN_BITS = 64, 512, 4.5
 PIECE = 16  # the least candidate
+_JOINTS = "_=.-~/+"  # between a word in the run and what it names
 _ALPHABETS = ((re.compile(r"[0-9a-f]+|[0-9A-F]+"), 16), (re.compile(r"[0-9a-z]+|[0-9A-Z]+"), 36))
 FULL_BITS = 6  # of base 64
 
@@ -96,22 +97,43 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(out)
 
 
+def candidates(text: str) -> list[tuple[int, int]]:
+    """One (start, end) for each run of secret-like characters that a sensitive word precedes or opens.
+
+    The candidate is the whole run if a word ends at most REACH code points before it; if words stand inside the run, it
+    is what follows the last of them that leaves PIECE characters. Runs and words are both met once, from left to right.
+    """
+    words = [m.end() for m in _CONTEXT.finditer(text)]
+    out, i = [], 0
+    for m in _CANDIDATE.finditer(text) if words else ():
+        s, e = m.span()
+        while i < len(words) and words[i] <= s:
+            i += 1
+        start = s if i and words[i - 1] >= s - REACH else -1
+        while i < len(words) and words[i] <= e:
+            if words[i] <= e - PIECE:
+                start = words[i]
+            i += 1
+        if start >= 0:
+            while start < e and text[start] in _JOINTS:
+                start += 1
+            if e - start >= PIECE and all(p.search(text, start, e) for p in _VARIED):
+                out.append((start, e))
+    return out
+
+
 def novel_spans(text: str, base: list[tuple[int, int, int]], novelty: Novelty, min_bits: float = MIN_BITS) -> list[tuple[int, int, int]]:
-    """Incompressible candidates that begin within REACH code points after a sensitive word and overlap no base span."""
-    out, seen = [], set()
-    for word in _CONTEXT.finditer(text):
-        for m in _CANDIDATE.finditer(text, word.end(), word.end() + REACH + 4096):
-            s, e = m.span()
-            if s > word.end() + REACH:
-                break
-            if s in seen or any(b < e and s < c for b, _, c in base) or not all(p.search(m.group()) for p in _VARIED):
-                continue
-            while e < len(text) and _CANDIDATE.match(text[e : e + 1] * 16):
-                e += 1
-            seen.add(s)
-            around = without_copies(text[max(0, s - AROUND) : s] + "\n" + text[e : e + AROUND], text[s:e])
-            if novelty.bits(text[s:e].encode(), around.encode()) >= least_bits(text[s:e], min_bits):
-                out.append((s, 3, e))
+    """Incompressible candidates that overlap no base span, in order."""
+    out, i, reach = [], 0, -1
+    for s, e in candidates(text):
+        while i < len(base) and base[i][0] < e:
+            reach = max(reach, base[i][2])
+            i += 1
+        if reach > s:
+            continue
+        around = without_copies(text[max(0, s - AROUND) : s] + "\n" + text[e : e + AROUND], text[s:e])
+        if novelty.bits(text[s:e].encode(), around.encode()) >= least_bits(text[s:e], min_bits):
+            out.append((s, 3, e))
     return out
 
 
@@ -132,9 +154,8 @@ def scan(docs: DataFrame, min_bits: float = MIN_BITS) -> DataFrame:
             found = [all_spans(t, novelty, min_bits) for t in b["text"]]
             yield pd.DataFrame({"doc_id": b["doc_id"], "base": [put(x) for x, _ in found], "spans": [put(y) for _, y in found]})
 
-    ship_package(docs.sparkSession)
     span = "array<struct<kind: string, start: long, end: long>>"
-    return docs.select("doc_id", "text").mapInPandas(run, f"doc_id long, base {span}, spans {span}")
+    return map_rows(docs.select("doc_id", "text"), run, f"doc_id long, base {span}, spans {span}")
 
 
 def mask(docs: DataFrame, min_bits: float = MIN_BITS) -> DataFrame:
