@@ -7,7 +7,8 @@ it. The labels say main text or not. The model is trained here, on pages that `s
 layouts; nothing of it is stored.
 
 Edge cases: null or empty html gives the empty text; unclosed tags, comments, quoted attributes and raw-text elements
-are handled as browsers do in outline; repeated rows give equal results; empty tables give empty results; extra
+are handled as browsers do in outline; pages of any length are read whole, in time that grows with their length; a null
+page_id or url keeps its row; repeated rows give equal results; empty tables give empty results; extra
 columns are ignored.
 """
 
@@ -19,13 +20,14 @@ import itertools
 import random
 import re
 import zlib
+from collections import Counter
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import ship_package
+from .shared import map_rows
 
 # Element kinds of HTML.
 _INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em font i img ins kbd label mark q ruby rt rp s samp small span strike strong sub sup time tt u var wbr".split())
@@ -33,8 +35,8 @@ _VOID = frozenset("area base br col embed hr img input link meta param source tr
 _RAW = "script|style|template|noscript|svg|math|iframe|object"
 _CLOSES = {"li": {"li"}, "p": {"p"}, "td": {"td", "th"}, "th": {"td", "th"}, "tr": {"tr", "td", "th"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "option": {"option"}}
 _ENDS_P = frozenset("address article aside blockquote center details div dl fieldset figure footer form h1 h2 h3 h4 h5 h6 header hr main nav ol p pre section table ul".split())
-_ATTRS = r"""[^>"']*(?:(?:"[^"]*"|'[^']*')[^>"']*)*"""
-_TOKEN = re.compile(rf"<(?:(/?)([A-Za-z][^\s/>]*)({_ATTRS})>|!--.*?(?:-->|\Z)|[!?][^>]*>)", re.S)
+_OPEN = re.compile(r"<(?:(/?)([A-Za-z][^\s/>]*)|(!--)|[!?])")
+_STOP = re.compile(r"""[>"']""")
 _RAW_END = {t: re.compile(rf"</{t}\s*>", re.I) for t in _RAW.split("|")}
 _NAMES = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
 _PART = re.compile(r"[a-z]+")
@@ -44,16 +46,98 @@ PATH_DIM, WORD_DIM, HIDDEN = 12, 6, 16
 
 
 class Block:
-    __slots__ = ("path", "text", "linked", "inner")
+    """A leaf block. path holds its innermost open element, ids the path buckets of all open elements, depth their number."""
 
-    def __init__(self, path, text, linked, inner):
-        self.path, self.text, self.linked, self.inner = path, text, linked, inner
+    __slots__ = ("path", "ids", "depth", "text", "linked", "inner")
+
+    def __init__(self, path, ids, depth, text, linked, inner):
+        self.path, self.ids, self.depth, self.text, self.linked, self.inner = path, ids, depth, text, linked, inner
+
+
+def _bucket(s: str, n: int) -> int:
+    return 1 + zlib.crc32(s.encode()) % (n - 1)
+
+
+@functools.lru_cache(maxsize=50_000)
+def _element_ids(tag: str, names: tuple[str, ...]) -> tuple[int, ...]:
+    return (_bucket(f"t:{tag}", PATHS), *(_bucket(f"n:{x}", PATHS) for x in names))
+
+
+class _Open:
+    """The open elements, and how often each path bucket occurs among them: a block costs its distinct buckets, however deep it lies."""
+
+    def __init__(self):
+        self.stack: list[tuple[str, tuple[str, ...]]] = []
+        self.tags: Counter = Counter()
+        self.ids: Counter = Counter()
+        self._now: tuple[int, ...] | None = (0,)
+
+    def push(self, tag: str, names: tuple[str, ...]) -> None:
+        self.stack.append((tag, names))
+        self.tags[tag] += 1
+        self.ids.update(_element_ids(tag, names))
+        self._now = None
+
+    def pop(self) -> str:
+        tag, names = self.stack.pop()
+        self.tags[tag] -= 1
+        for i in _element_ids(tag, names):
+            self.ids[i] -= 1
+            if not self.ids[i]:
+                del self.ids[i]
+        self._now = None
+        return tag
+
+    def close(self, tag: str) -> None:
+        """Close the innermost element of this tag and what is open in it."""
+        if self.tags[tag]:
+            while self.pop() != tag:
+                pass
+
+    def path_ids(self) -> tuple[int, ...]:
+        if self._now is None:
+            leaf = {_bucket(f"leaf:{self.stack[-1][0]}", PATHS)} if self.stack else {0}
+            self._now = tuple(sorted(leaf | self.ids.keys()))
+        return self._now
+
+
+def tags(page: str):
+    """(start, end, closing, name, attributes) of each tag, comment and declaration; the latter have an empty name.
+
+    A tag ends at the first > outside quotes. From a quote on that nothing closes, quotes no longer count, so the page is
+    read once; a < that no > follows is text.
+    """
+    at, quotes = 0, True
+    while m := _OPEN.search(page, at):
+        if m[3]:
+            end = page.find("-->", m.end())
+            at = len(page) if end < 0 else end + 3
+            yield m.start(), at, "", "", ""
+            continue
+        end = m.end() if m[2] and quotes else page.find(">", m.end())
+        while m[2] and quotes:
+            stop = _STOP.search(page, end)
+            if stop and stop[0] == ">":
+                end = stop.start()
+                break
+            end = page.find(stop[0], stop.end()) + 1 if stop else 0
+            if not end:
+                quotes = False
+                end = page.find(">", m.end())
+        if end < 0:
+            return
+        at = yield m.start(), end + 1, m[1] or "", (m[2] or "").lower(), page[m.end() : end] if m[2] else ""
+        if at is None:
+            at = end + 1
+        else:
+            yield  # answers send()
 
 
 def blocks(page: str | None) -> list[Block]:
-    """Leaf blocks in page order, whitespace-trimmed and never empty. path: (tag, name words) of the open elements."""
+    """Leaf blocks in page order, whitespace-trimmed and never empty."""
     out: list[Block] = []
-    stack: list[tuple[str, tuple[str, ...]]] = []
+    opened = _Open()
+    stack = opened.stack
     parts: list[str] = []
     linked, anchor, inner, at = 0, 0, set(), 0
     page = page or ""
@@ -63,7 +147,7 @@ def blocks(page: str | None) -> list[Block]:
         if parts:
             text = " ".join("".join(parts).split())
             if text:
-                out.append(Block(tuple(stack), text, linked, frozenset(inner)))
+                out.append(Block(tuple(stack[-1:]), opened.path_ids(), len(stack), text, linked, frozenset(inner)))
         parts.clear()
         inner.clear()
         linked = 0
@@ -76,60 +160,48 @@ def blocks(page: str | None) -> list[Block]:
             if anchor:
                 linked += len(text.strip())
 
-    while m := _TOKEN.search(page, at):
-        if m.start() > at:
-            add(page[at : m.start()])
-        at = m.end()
-        tag = (m[2] or "").lower()
+    found = tags(page)
+    for start, end, closing, tag, attributes in found:
+        if start > at:
+            add(page[at:start])
+        at = end
         if not tag:
             continue
-        if tag in _RAW_END and not m[1]:
-            end = None if m[3].endswith("/") else _RAW_END[tag].search(page, at)
-            at = at if m[3].endswith("/") else end.end() if end else len(page)
+        if tag in _RAW_END and not closing:
+            if not attributes.endswith("/"):
+                over = _RAW_END[tag].search(page, at)
+                at = over.end() if over else len(page)
+                found.send(at)
             continue
         if tag in _INLINE:
             if tag == "br":
                 parts.append("\n")
             elif tag == "a":
-                anchor = max(0, anchor + (-1 if m[1] else 1))
-            elif not m[1]:
+                anchor = max(0, anchor + (-1 if closing else 1))
+            elif not closing:
                 inner.add(tag)
             continue
         flush()
         anchor = 0
-        if m[1]:
-            for k in range(len(stack) - 1, -1, -1):
-                if stack[k][0] == tag:
-                    del stack[k:]
-                    break
+        if closing:
+            opened.close(tag)
             continue
         ends = _CLOSES.get(tag, ())
         for k in range(len(stack) - 1, max(-1, len(stack) - 4), -1):
             if stack[k][0] in ends or (tag in _ENDS_P and stack[k][0] == "p"):
-                del stack[k:]
+                while len(stack) > k:
+                    opened.pop()
                 break
             if stack[k][0] in ("ul", "ol", "table", "dl", "div", "article", "section"):
                 break
-        if tag not in _VOID and not m[3].endswith("/"):
-            names = [x for g in _NAMES.findall(m[3]) for x in _PART.findall("".join(g).lower())] if m[3] else []
-            stack.append((tag, tuple(names)))
+        if tag not in _VOID and not attributes.endswith("/"):
+            names = [x for g in _NAMES.findall(attributes) for x in _PART.findall("".join(g).lower())] if attributes else []
+            opened.push(tag, tuple(names))
     add(page[at:])
     flush()
     return out
 
 
-def _bucket(s: str, n: int) -> int:
-    return 1 + zlib.crc32(s.encode()) % (n - 1)
-
-
-@functools.lru_cache(maxsize=50_000)
-def _path_ids(path) -> tuple[int, ...]:
-    ids = {_bucket(f"t:{tag}", PATHS) for tag, _ in path} | {_bucket(f"n:{x}", PATHS) for _, names in path for x in names}
-    if path:
-        ids.add(_bucket(f"leaf:{path[-1][0]}", PATHS))
-    return tuple(sorted(ids)) or (0,)
-
-
 class _WordIds(dict):
     def __missing__(self, w: str) -> int:
         if len(self) > 300_000:
@@ -149,9 +221,9 @@ def vectorise(bs: list[Block]) -> tuple[list, list, np.ndarray]:
     for i, b in enumerate(bs):
         w = b.text.lower().split(" ")
         size = len(b.text)
-        paths.append(_path_ids(b.path))
+        paths.append(b.ids)
         words.append(list(map(_word_ids.__getitem__, w)))
-        counts[i] = (np.log1p(len(w)) / 4, np.log1p(size) / 6, min(1.0, b.linked / max(1, size)), i / n, sum(map(b.text.count, ".!?,")) / (len(w) + 1), len(b.path) / 8, float(b.text[-1] in ".!?"), float(bool(b.inner)))
+        counts[i] = (np.log1p(len(w)) / 4, np.log1p(size) / 6, min(1.0, b.linked / max(1, size)), i / n, sum(map(b.text.count, ".!?,")) / (len(w) + 1), b.depth / 8, float(b.text[-1] in ".!?"), float(bool(b.inner)))
     return paths, words, counts
 
 
@@ -189,9 +261,9 @@ class BlockLabeller:
             mask[: len(counts), j] = 1
         return x, mask
 
-    def _run(self, x, mask, way):
+    def _run(self, x, mask, way, learn):
         t, b, _ = x.shape
-        h, c, steps = np.zeros((b, HIDDEN)), np.zeros((b, HIDDEN)), [None] * t
+        h, c, steps = np.zeros((b, HIDDEN)), np.zeros((b, HIDDEN)), [None] * t if learn else None
         hs = np.zeros((t, b, HIDDEN))
         w, bias = self.p[f"w{way}"], self.p[f"c{way}"]
         for i in range(t) if way == "f" else range(t - 1, -1, -1):
@@ -202,14 +274,15 @@ class BlockLabeller:
             a, f, o, n = s[:, :HIDDEN], s[:, HIDDEN : 2 * HIDDEN], s[:, 2 * HIDDEN :], np.tanh(g[:, 3 * HIDDEN :])
             c2 = f * c + a * n
             tc = np.tanh(c2)
-            steps[i] = (z, a, f, o, n, c, tc, m)
+            if learn:
+                steps[i] = (z, a, f, o, n, c, tc, m)
             c, h = m * c2 + (1 - m) * c, m * (o * tc) + (1 - m) * h
             hs[i] = h
         return hs, steps
 
-    def forward(self, x, mask):
-        hf, sf = self._run(x, mask, "f")
-        hb, sb = self._run(x, mask, "b")
+    def forward(self, x, mask, learn: bool = False):
+        hf, sf = self._run(x, mask, "f", learn)
+        hb, sb = self._run(x, mask, "b", learn)
         both = np.concatenate([hf, hb, x], 2)
         return _sig(both @ self.p["out"] + self.p["bias"]), both, sf, sb
 
@@ -218,7 +291,7 @@ class BlockLabeller:
         y = np.zeros_like(mask)
         for j, l in enumerate(labels):
             y[: len(l), j] = l
-        p, both, sf, sb = self.forward(x, mask)
+        p, both, sf, sb = self.forward(x, mask, learn=True)
         d = (p - y) * mask / mask.sum()
         g = {k: np.zeros_like(v) for k, v in self.p.items()}
         g["out"], g["bias"] = np.einsum("tb,tbk->k", d, both), np.array([d.sum()])
@@ -411,7 +484,6 @@ def main_text(pages: list[str | None], model: BlockLabeller, cut: float = 0.5) -
 
 def extract(pages: DataFrame, model: BlockLabeller | None = None) -> DataFrame:
     """page_id, url, text and n_chars for every row of pages (page_id, url, html)."""
-    ship_package(pages.sparkSession)
     sent = pages.sparkSession.sparkContext.broadcast(model or trained())
 
     def run(batches):
@@ -421,7 +493,7 @@ def extract(pages: DataFrame, model: BlockLabeller | None = None) -> DataFrame:
                 text = main_text([None if pd.isna(x) else x for x in part["html"]], sent.value)
                 yield pd.DataFrame({"page_id": part["page_id"].to_numpy(), "url": part["url"].to_numpy(), "text": text, "n_chars": [len(t) for t in text]})
 
-    return pages.select("page_id", "url", "html").mapInPandas(run, "page_id long, url string, text string, n_chars long")
+    return map_rows(pages.select("page_id", "url", "html"), run, "page_id long, url string, text string, n_chars long", "page_id")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
