@@ -9,7 +9,7 @@ contraction/letters/digit/other split, byte-level symbols, an end-of-word suffix
 text; another setting in the file raises ValueError.
 
 Edge cases: a null or empty text has no ids and decodes to the empty text; special tokens written in a text become
-their ids; equal rows give equal results; empty tables give empty results; extra columns are ignored by `encode`.
+their ids; equal rows give equal results; a null doc_id keeps its row; empty tables give empty results; extra columns are ignored by `encode`.
 """
 
 from __future__ import annotations
@@ -26,7 +26,7 @@ import pandas as pd
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-from .shared import ship_package
+from .shared import map_rows, ship_package
 
 CACHE_WORDS = 500_000
 # The split pattern that the file must declare, and the white space of its regular expressions.
@@ -168,7 +168,7 @@ def encode(docs: DataFrame, path: str | None = None) -> DataFrame:
             ids = [bpe.encode(t) for t in b["text"]]
             yield pd.DataFrame({"doc_id": b["doc_id"], "n_tokens": [len(x) // 4 for x in ids], "ids": ids})
 
-    return docs.select("doc_id", "text").mapInPandas(run, "doc_id long, n_tokens long, ids binary")
+    return map_rows(docs.select("doc_id", "text"), run, "doc_id long, n_tokens long, ids binary")
 
 
 def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
@@ -180,7 +180,7 @@ def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
         for b in batches:
             yield pd.DataFrame({"doc_id": b["doc_id"], "text": [bpe.decode(x or b"") for x in b["ids"]]})
 
-    return encoded.select("doc_id", "ids").mapInPandas(run, "doc_id long, text string")
+    return map_rows(encoded.select("doc_id", "ids"), run, "doc_id long, text string")
 
 
 def round_trip(docs: DataFrame, path: str | None = None) -> DataFrame:
@@ -194,7 +194,7 @@ def round_trip(docs: DataFrame, path: str | None = None) -> DataFrame:
             rows = [(len(ids) // 4, sha(ids), sha(bpe.decode(ids).encode())) for t in b["text"] for ids in [bpe.encode(t)]]
             yield pd.concat([b[["doc_id"]].reset_index(drop=True), pd.DataFrame(rows, columns=["n_tokens", "ids_sha256", "decoded_sha256"])], axis=1)
 
-    return docs.select("doc_id", "text").mapInPandas(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return map_rows(docs.select("doc_id", "text"), run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
