@@ -20,7 +20,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import Scratch, skew_lookup
+from .shared import Scratch, free_name, map_rows, skew_lookup
 
 _WORD = re.compile(r"[^\x20\x09-\x0D]+")
 _SYMBOL = re.compile(r"[#*$%&|<>]")
@@ -85,7 +85,7 @@ def profiles(docs: DataFrame) -> DataFrame:
             head = b[["doc_id", "source", "text_hash"]].reset_index(drop=True)
             yield pd.concat([head, pd.DataFrame(rows, columns=["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "digests", "sizes"])], axis=1)
 
-    return docs.select("doc_id", "source", F.xxhash64("text").alias("text_hash"), "text").mapInPandas(run, _SHAPE)
+    return map_rows(docs.select("doc_id", "source", F.xxhash64("text").alias("text_hash"), "text"), run, _SHAPE)
 
 
 def judge(docs: DataFrame, min_docs: int = 10, share: float = 0.02, least_left: float = 0.3, max_docs: int = MAX_DOCS) -> DataFrame:
@@ -125,12 +125,13 @@ def clean(docs: DataFrame, **limits) -> DataFrame:
     verdict = scratch.keep(judge(docs, **limits).select("doc_id", "source", "text_hash", "kept", "removed").distinct())
     gone = verdict.where("not kept").select("doc_id", "source", "text_hash")
     cut = verdict.where("kept and removed is not null").select("doc_id", "source", "text_hash", "removed")
-    names = docs.columns
-    d = docs.withColumn("_t", F.xxhash64("text"))
-    same = lambda x: d["doc_id"].eqNullSafe(x["doc_id"]) & (d["_t"] == x["text_hash"]) & d["source"].eqNullSafe(x["source"])
-    todo = scratch.keep(gone.withColumn("removed", F.lit(None).cast("array<long>")).unionByName(cut))
+    todo = gone.withColumn("removed", F.lit(None).cast("array<long>")).unionByName(cut)
+    own = [free_name(docs, f"q{i}") for i in range(5)]
+    todo = scratch.keep(todo.select("doc_id", "text_hash", "source", "removed", F.lit(True)).toDF(*own))
+    rid, rhash, rsource, rlines, rhit = own
+    same = docs["doc_id"].eqNullSafe(todo[rid]) & (F.xxhash64(docs["text"]) == todo[rhash]) & docs["source"].eqNullSafe(todo[rsource])
     # always the shuffled form: what has to be cut grows with the documents, and so does the plan's cost, at every size
-    left = d.join(todo.hint("merge"), same(todo), "left").where(todo["text_hash"].isNull() | todo["removed"].isNotNull()).select(*[d[c] for c in names], "removed")
+    left = docs.join(todo.hint("merge"), same, "left").where(todo[rhit].isNull() | todo[rlines].isNotNull()).drop(rid, rhash, rsource, rhit)
 
     @F.pandas_udf("string")
     def without(text: pd.Series, removed: pd.Series) -> pd.Series:
@@ -140,11 +141,12 @@ def clean(docs: DataFrame, **limits) -> DataFrame:
             out.append(None if r is None else "\n".join(x for x in (t or "").split("\n") if (k := line_key(x))[1] == 0 or k[0] not in gone))
         return pd.Series(out, dtype=object)
 
-    cut_here = F.col("removed").isNotNull()  # only these texts travel to Python
-    out = left.withColumn("_cut", without(F.when(cut_here, F.col("text")), "removed")).withColumn("text", F.when(cut_here, F.col("_cut")).otherwise(F.col("text")))
-    if "n_chars" in names:
+    cut_here = F.col(rlines).isNotNull()  # only these texts travel to Python
+    out = left.withColumn(rid, without(F.when(cut_here, F.col("text")), rlines)).withColumn("text", F.when(cut_here, F.col(rid)).otherwise(F.col("text")))
+    if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.when(cut_here, F.length("text").cast(dict(docs.dtypes)["n_chars"])).otherwise(F.col("n_chars")))
-    return out.select(*names)
+    scratch.drop_others(todo)
+    return out.drop(rid, rlines)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
