@@ -84,13 +84,17 @@ _MIDDLE = "(select time_bucket(interval 1 day, min(ts) + (max(ts) - min(ts)) / 2
 @workload("stream_late", f"""with e as (select * from events where ts >= {_MIDDLE}), w as (select event_type, time_bucket(interval 1 day, ts, timestamp '1970-01-01') as start, count(*) as n from e group by 1, 2)
 select event_type, start, start + interval 1 day as "end", n from w where start + interval 1 day <= (select max(ts) - interval 2 day from e)""")
 def stream_late(spark, sf_dir):
-    """Two files: the later half of the events, then the earlier half, whose windows the watermark has closed by then: none of its rows counts."""
+    """Three files: the third and the last quarter of the time, then the first half, whose windows have been closed by then: none of its rows counts.
+
+    Rows count as late by the watermark of the batch before, so it takes a second batch until the first one's does.
+    """
     whole = event_time(table(spark, sf_dir, "events"))
     low, high = whole.agg(F.min("ts"), F.max("ts")).first()
     middle = (low + (high - low) / 2).replace(hour=0, minute=0, second=0, microsecond=0)
-    base = f"{work_folder(spark)}/late-{uuid.uuid4().hex}"
-    for i, half in enumerate((whole.where(F.col("ts") >= F.lit(middle)), whole.where(F.col("ts") < F.lit(middle)))):
-        half.coalesce(1).write.parquet(f"{base}/{i}")
+    base, ts = f"{work_folder(spark)}/late-{uuid.uuid4().hex}", F.col("ts")
+    last = middle + (high - middle) / 2
+    for i, part in enumerate((ts.between(middle, last), ts > last, ts < middle)):
+        whole.where(part).coalesce(1).write.parquet(f"{base}/{i}")
         time.sleep(1.1)  # files come in order of their times, which some stores keep in seconds
     stream = spark.readStream.schema(whole.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(base)
     n = stream.withWatermark("ts", "2 days").groupBy("event_type", tumbling("ts", "1 day").alias("w")).agg(F.count("*").alias("n"))
