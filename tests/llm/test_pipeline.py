@@ -4,7 +4,9 @@ import duckdb
 import pytest
 
 import corpus_pipeline
-from threshold_engine.llm import bpe, line_quality, queries, secret_scan, simhash, template_decontamination
+from test_near_copies import shingles, similarity
+from test_operators import classes
+from threshold_engine.llm import bpe, line_quality, queries, secret_scan, template_decontamination
 
 
 def test_stages(spark, sf):
@@ -18,14 +20,10 @@ def test_stages(spark, sf):
         if name == "quality":
             assert ids(got) == {r["doc_id"] for r in line_quality.judge(want).where("kept").collect()}
         elif name == "near_duplicates":
-            fp = {d: simhash.fingerprint((t or "").encode()) for d, t in before.items()}
-            label = {d: d for d in fp}
-            changed = True
-            near = {d: [e for e in fp if bin((fp[d] ^ fp[e]) % (1 << 64)).count("1") <= 3] for d in fp}
-            while changed:
-                new = {d: min(label[e] for e in near[d]) for d in fp}
-                changed, label = new != label, new
-            assert ids(got) == set(label.values())
+            order = sorted(before)
+            sets = [shingles(before[d]) for d in order]
+            least = classes(len(order), lambda i, j: similarity(sets[i], sets[j]) >= 0.8)
+            assert ids(got) == {order[i] for i in least} != set(order)
         elif name == "decontamination":
             assert ids(got) == ids(want) - {r["doc_id"] for r in template_decontamination.matches(want, bench).collect()}
             for item in (r["text"] for r in bench.collect()):

@@ -119,10 +119,11 @@ def _state(edges: DataFrame) -> tuple:
     return r["n"], r["h"]
 
 
-def _least_neighbour(scratch: Scratch, pairs: DataFrame) -> DataFrame:
-    """pairs (u, v) with (u's least v or u itself) as m."""
-    least = scratch.keep(pairs.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("_n")).withColumn("m", F.least("u", "m")))
-    return skew_lookup(pairs, least, ["u"], "_n", ["v"]).select("u", "v", "m")
+def _least_neighbour(scratch: Scratch, pairs: DataFrame, few: bool) -> DataFrame:
+    """pairs (u, v) with (u's least v or u itself) as m. few: there are too few pairs for a hot u."""
+    least = pairs.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("_n")).withColumn("m", F.least("u", "m"))
+    joined = pairs.join(least, "u") if few else skew_lookup(pairs, scratch.keep(least), ["u"], "_n", ["v"])
+    return joined.select("u", "v", "m")
 
 
 def components(scratch: Scratch, edges: DataFrame) -> DataFrame:
@@ -134,13 +135,15 @@ def components(scratch: Scratch, edges: DataFrame) -> DataFrame:
     now = scratch.keep(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
     state = _state(now)
     while state[0]:
+        few = 2 * state[0] < HOT_FLOOR
+        # few edges go to few files, of some hundred rows each
+        keep = (lambda df: scratch.keep(df.coalesce(1 + state[0] // 500))) if few else scratch.keep  # noqa: B023
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        large = scratch.keep(_least_neighbour(scratch, both).where("v > u and v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct())
-        small = _least_neighbour(scratch, large)
-        nxt = scratch.keep(small.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(small.select("u", F.col("m").alias("v"))).where("u <> v").distinct())
+        large = keep(_least_neighbour(scratch, both, few).where("v > u and v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct())
+        small = _least_neighbour(scratch, large, few)
+        nxt = keep(small.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(small.select("u", F.col("m").alias("v"))).where("u <> v").distinct())
         after = _state(nxt)
-        scratch.drop(now)
-        scratch.drop(large)
+        scratch.drop(now, large)
         now = nxt
         if after == state:
             break

@@ -5,9 +5,13 @@ segment starts a chain whose first l segments differ in at most floor(l * limit
 first two links of that chain form the join key (the first equal, the second equal or one bit apart), the third
 prunes what the key lets through, and the last link is the full Hamming check.
 
+`keep_one` keeps one row of each component, either of fingerprints within `limit` bits or, given a similarity, of sets of
+shingles (simhash_sets: there the ring prunes, for the limits that such a similarity needs are too wide to be indexed).
+
 Edge cases: a null or wordless text has fingerprint 0 and is linked like any other; a null doc_id keeps its row,
-never names a component unless all of its component's ids are null (then component_id is null); repeated rows are
-returned as often as they come; an empty table gives an empty result; further columns are ignored.
+never names a component unless all of its component's ids are null (then component_id is null); rows with one id and
+several texts are judged each by its text; repeated rows are returned as often as they come, and `keep_one` keeps one of
+them; an empty table gives an empty result; further columns are ignored, and passed through by `keep_one`.
 """
 
 from __future__ import annotations
@@ -18,7 +22,8 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import Scratch, components, ship_package, skew_lookup
+from . import simhash_sets
+from .shared import Scratch, components, map_rows, skew_lookup, skew_pairs
 
 BITS, SEGMENTS, SEED = 64, 4, 42
 WIDTH = BITS // SEGMENTS
@@ -43,14 +48,13 @@ def fingerprint(text: bytes | None, shingle: int = 3) -> int:
 
 
 def fingerprints(docs: DataFrame, shingle: int = 3) -> DataFrame:
-    """(doc_id, fp) for every row."""
+    """(doc_id, text_hash, fp) for every row."""
 
     def run(batches):
         for b in batches:
-            yield pd.DataFrame({"doc_id": b["doc_id"], "fp": pd.Series([fingerprint(t, shingle) for t in b["text"]], dtype="int64")})
+            yield pd.DataFrame({"doc_id": b["doc_id"], "text_hash": b["text_hash"], "fp": pd.Series([fingerprint(t, shingle) for t in b["text"]], dtype="int64")})
 
-    ship_package(docs.sparkSession)
-    return docs.select("doc_id", F.col("text").cast("binary").alias("text")).mapInPandas(run, "doc_id long, fp long")
+    return map_rows(docs.select("doc_id", F.xxhash64("text").alias("text_hash"), F.col("text").cast("binary").alias("text")), run, "doc_id long, text_hash long, fp long")
 
 
 def _segment(fp, i: int):
@@ -105,10 +109,10 @@ def link_fingerprints(scratch: Scratch, fps: DataFrame, limit: int = 3) -> DataF
     folded = scratch.keep(components(scratch, first))
     labelled = scratch.keep(member.select(*on, "_n", "fp").join(folded.withColumnRenamed("node", "fp"), "fp", "left").withColumn("label", F.coalesce("label", "fp")))
     by_label = labelled.groupBy(*on, "label").agg(F.count("*").alias("c"), F.first("_n").alias("_n"))
-    mixed = scratch.keep(by_label.groupBy(on).agg(F.max_by("label", F.struct("c", "label")).alias("top"), F.count("*").alias("labels"), F.first("_n").alias("_n")).where("labels > 1"))
+    mixed = scratch.keep(by_label.groupBy(on).agg(F.max_by("label", F.struct("c", "label")).alias("top"), F.count("*").alias("labels"), F.sum("c").alias("_n")).where("labels > 1"))
     there = scratch.keep(skew_lookup(labelled.drop("_n"), mixed, on, "_n", ["fp"]))
     few = there.where("label <> top").select(*on, F.col("fp").alias("x"), F.col("label").alias("lx"))
-    rest = few.join(there.select(*on, F.col("fp").alias("y"), F.col("label").alias("ly")), on).where((F.col("lx") != F.col("ly")) & near("x", "y"))
+    rest = skew_pairs(few, there.select(*on, F.col("fp").alias("y"), F.col("label").alias("ly")), mixed, on, "_n", ["y"]).where((F.col("lx") != F.col("ly")) & near("x", "y"))
     second = rest.select(F.col("lx").alias("u"), F.col("ly").alias("v")).distinct()
     merged = scratch.keep(components(scratch, second))
     out = folded.unionByName(merged.join(folded, merged["node"] == folded["node"], "left_anti").select("node", "label"))
@@ -116,31 +120,28 @@ def link_fingerprints(scratch: Scratch, fps: DataFrame, limit: int = 3) -> DataF
 
 
 def near_duplicates(docs: DataFrame, limit: int = 3, shingle: int = 3) -> DataFrame:
-    """(doc_id, fp, component_id) for every row of docs (doc_id, text)."""
+    """(doc_id, text_hash, fp, component_id) for every row of docs (doc_id, text)."""
     scratch = Scratch(docs.sparkSession)
     rows = scratch.keep(fingerprints(docs, shingle))
     fps = scratch.keep(rows.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count("*").alias("n")))
     labels = scratch.keep(link_fingerprints(scratch, fps, limit))
-    own = fps.join(labels.withColumnRenamed("node", "fp"), "fp", "left").withColumn("label", F.coalesce("label", "fp"))
-    least = own.groupBy("label").agg(F.min("least").alias("component_id"))
-    named = scratch.keep(own.join(least, "label").select("fp", "n", "component_id"))
-    return skew_lookup(rows, named, ["fp"], "n", ["doc_id"]).select("doc_id", "fp", "component_id")
+    own = scratch.keep(fps.join(labels.withColumnRenamed("node", "fp"), "fp", "left").withColumn("label", F.coalesce("label", "fp")))
+    least = scratch.keep(own.groupBy("label").agg(F.min("least").alias("component_id"), F.count("*").alias("_n")))
+    named = scratch.keep(skew_lookup(own, least, ["label"], "_n", ["fp"]).select("fp", "n", "component_id", "label"))
+    scratch.drop_others(rows, named)
+    return skew_lookup(rows, named, ["fp"], "n", ["doc_id", "text_hash"]).select("doc_id", "text_hash", "fp", "component_id", "label")
 
 
-def keep_one(docs: DataFrame, limit: int = 3, shingle: int = 3) -> DataFrame:
-    """docs with one row of each component: that of its least doc_id. Rows without an id stay if their component has none."""
+def keep_one(docs: DataFrame, limit: int = 3, shingle: int = 3, similarity: float | None = None) -> DataFrame:
+    """docs with one row of each component: that of its least (doc_id, text hash), rows without an id last."""
+    if similarity is not None:
+        return simhash_sets.keep_one(docs, shingle, similarity)
     scratch = Scratch(docs.sparkSession)
     found = scratch.keep(near_duplicates(docs, limit, shingle))
-    gone = found.where("component_id <> doc_id").select("doc_id").distinct()
-    out = docs.join(gone, "doc_id", "left_anti").where(F.col("doc_id").isNotNull())
-    if found.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").limit(1).count():
-        out = out.dropDuplicates(["doc_id"])
-    if found.where("doc_id is null").limit(1).count():
-        loose = found.where("doc_id is null and component_id is null").select("fp").distinct()
-        anon = docs.where("doc_id is null")
-        tagged = anon.withColumn("_fp", F.pandas_udf(lambda s: pd.Series([fingerprint(t, shingle) for t in s], dtype="int64"), "long")(F.col("text").cast("binary")))
-        out = out.unionByName(tagged.join(loose.withColumnRenamed("fp", "_fp"), "_fp", "left_semi").dropDuplicates(["_fp"]).select(*docs.columns))
-    return out
+    ranked = F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "text_hash")
+    stay = scratch.keep(found.groupBy("label").agg(F.min(ranked).alias("r")).select("r.doc_id", "r.text_hash"))
+    out = simhash_sets.rows_of(docs, stay)
+    return out if found.groupBy("doc_id", "text_hash").count().where("count > 1").isEmpty() else simhash_sets.one_each(out)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
