@@ -25,7 +25,6 @@ from collections import Counter
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from .shared import map_rows
 

@@ -14,7 +14,6 @@ kept by `mask`.
 
 from __future__ import annotations
 
-import hashlib
 import math
 import re
 

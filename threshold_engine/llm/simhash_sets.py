@@ -165,8 +165,8 @@ def link_nodes(scratch: Scratch, docs: DataFrame, nodes: DataFrame, shingle: int
     labels = _merge(scratch, labels, similar(scratch, scratch.keep(apart), sets, least))
     labelled = scratch.keep(member.select("key", "node").join(labels, "node", "left").withColumn("label", F.coalesce("label", "node")))
     by_label = labelled.groupBy("key", "label").agg(F.count("*").alias("c"))
-    mixed = scratch.keep(by_label.groupBy("key").agg(F.max_by("label", F.struct("c", "label")).alias("top"), F.count("*").alias("labels"), F.sum("c").alias("_n")).where("labels > 1"))
-    there = scratch.keep(skew_lookup(labelled, mixed.select("key", "top", "_n"), ["key"], "_n", ["node"]))
+    mixed = scratch.keep(by_label.groupBy("key").agg(F.max_by("label", F.struct("c", "label")).alias("top"), F.count("*").alias("labels"), F.sum("c").alias("_n"), (F.sum("c") - F.max("c")).alias("others")).where("labels > 1"))
+    there = scratch.keep(skew_lookup(labelled, mixed.select("key", "top", "_n", "others"), ["key"], "_n", ["node"]))
     large = in_blocks(there.where(F.col("_n") > most_paired), sets, least)
     little = there.where(F.col("_n") <= most_paired).join(slim.select("node", of("s")), "node")
     few = little.where("label <> top").select("key", F.col("node").alias("x"), F.col("label").alias("lx"), F.col("s_").alias("x_"))
@@ -176,22 +176,21 @@ def link_nodes(scratch: Scratch, docs: DataFrame, nodes: DataFrame, shingle: int
 
 
 def in_blocks(members: DataFrame, sets: DataFrame, least: float) -> DataFrame:
-    """Links (x, y) between members (key, node, label, _n) of large buckets: every pair of labels that is similar gets joined.
+    """Links (x, y) between members (key, node, label, top, _n, others) of large buckets: every pair of labels that is similar gets joined.
 
-    A bucket is dealt into blocks of BLOCK members on average, and each pair of blocks is one group: the sets travel, not
-    the pairs, and a group gives fewer links than it has members.
+    The members of a bucket, and again those outside its most frequent label, are dealt into blocks of BLOCK members on
+    average. A block of the latter against one of all members is a group: the sets travel, not the pairs, and a group
+    gives fewer links than it has members.
     """
-    blocks = F.ceil(F.col("_n") / BLOCK).cast("int")
-    dealt = members.withColumn("blocks", blocks).withColumn("b", F.pmod(F.xxhash64("node", "key"), F.col("blocks").cast("long")).cast("int"))
-    dealt = dealt.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    rows = dealt.select("key", F.least("b", "o").alias("lo"), F.greatest("b", "o").alias("hi"), "b", "node", "label").join(sets, "node")
+    count = lambda n: F.ceil(F.col(n) / BLOCK).cast("int")
+    part = lambda n, salt: F.pmod(F.xxhash64("node", "key", F.lit(salt)), count(n).cast("long")).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), count(n) - 1))
+    few = members.where("label <> top").select("key", "node", "label", part("others", 1).alias("fb"), every("_n").alias("b"), F.lit(True).alias("asks"))
+    rows = few.unionByName(members.select("key", "node", "label", every("others").alias("fb"), part("_n", 2).alias("b"), F.lit(False).alias("asks"))).join(sets, "node")
 
     def links(group: pd.DataFrame) -> pd.DataFrame:
-        first, items = group["b"].to_numpy() == group["lo"].iloc[0], group["items"].tolist()
-        if group["lo"].iloc[0] == group["hi"].iloc[0]:
-            ours = theirs = np.arange(len(group))
-        else:
-            ours, theirs = np.flatnonzero(first), np.flatnonzero(~first)
+        asks, items = group["asks"].to_numpy().astype(bool), group["items"].tolist()
+        ours, theirs = np.flatnonzero(asks), np.flatnonzero(~asks)
         size = np.array([len(x) for x in items])
         row = np.repeat(np.arange(len(items)), size)
         _, token, times = np.unique(np.concatenate([*items, np.empty(0, np.int64)]), return_inverse=True, return_counts=True)
@@ -225,7 +224,7 @@ def in_blocks(members: DataFrame, sets: DataFrame, least: float) -> DataFrame:
                 out.append((node[ours[i]], node[theirs[j]]))
         return pd.DataFrame(out, columns=["x", "y"], dtype="int64")
 
-    return rows.groupBy("key", "lo", "hi").applyInPandas(links, "x long, y long")
+    return rows.groupBy("key", "fb", "b").applyInPandas(links, "x long, y long")
 
 
 def keep_one(docs: DataFrame, shingle: int = SHINGLE, least: float = LEAST) -> DataFrame:
