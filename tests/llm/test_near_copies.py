@@ -4,6 +4,7 @@ import random
 
 import corpus_pipeline
 from test_operators import classes, frame, words
+from threshold_engine.llm import simhash_sets
 
 
 def shingles(text, n=5):
@@ -37,6 +38,8 @@ def test_near_duplicates_stage_against_all_pairs(spark):
     stage = dict(corpus_pipeline.STAGES)["near_duplicates"]
     got = stage(spark, docs, None)
     assert sorted(r["doc_id"] for r in got.collect()) == sorted(want) and got.columns == docs.columns
+    for limits in ({"most_paired": 1}, {"most_broadcast": 0}):
+        assert sorted(r["doc_id"] for r in simhash_sets.keep_one(docs, **limits).collect()) == sorted(want)
     loose = frame(spark, [texts[0], texts[0], texts[5]], [None, None, 3])
     assert sorted(str(r["doc_id"]) for r in stage(spark, loose, None).collect()) == ["3", "None"]
     assert stage(spark, docs.limit(0), None).count() == 0

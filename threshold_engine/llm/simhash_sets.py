@@ -227,13 +227,13 @@ def in_blocks(members: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     return rows.groupBy("key", "fb", "b").applyInPandas(links, "x long, y long")
 
 
-def keep_one(docs: DataFrame, shingle: int = SHINGLE, least: float = LEAST) -> DataFrame:
-    """docs with one row of each component."""
+def keep_one(docs: DataFrame, shingle: int = SHINGLE, least: float = LEAST, **limits) -> DataFrame:
+    """docs with one row of each component. limits are those of link_nodes, which change plans only."""
     scratch = Scratch(docs.sparkSession)
     rows = scratch.keep(profiles(docs, shingle))
     rank = F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "text_hash")
     nodes = scratch.keep(rows.groupBy("node").agg(F.min(rank).alias("rank"), F.first("n").alias("n"), F.first("keys").alias("keys"), *[F.first(w).alias(w) for w in _WIDE]))
-    labels = link_nodes(scratch, docs, nodes, shingle, least)
+    labels = link_nodes(scratch, docs, nodes, shingle, least, **limits)
     own = nodes.select("node", "rank").join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
     stay = scratch.keep(own.groupBy("label").agg(F.min("rank").alias("r")).select("r.doc_id", "r.text_hash"))
     out = rows_of(docs, stay)
