@@ -23,16 +23,20 @@ def opposite_on_cycles(edges: DataFrame, lo: int, hi: int | None = None, plan: s
     """
     t = witness_bound(lo, hi)
     out = _two_paths(edges, "a1", "a2", "a3")
-    # the way back is the way out with its ends changed over, so it is made once and its exchange is read twice
+    # the way back is the way out with its ends changed over
     turned = lambda df, **names: df.select(F.col("a3").alias("a1"), F.col("a1").alias("a3"), *[F.col(o).alias(n) for n, o in names.items()])
     if plan == "bushy":
         back = turned(out, a0="a2")
         return bounded_count(out.join(back, ["a1", "a3"]).select("a1", "a3", "a0", "a2"), ["a1", "a3"], lo, hi)
     if plan == "capped":
-        one = out.groupBy("a1", "a3").agg(F.least(F.count("*"), F.lit(t)).alias("c"))
-        n = F.least(F.col("c") * F.col("d"), F.lit(t))
-        both = one.join(turned(one, d="c"), ["a1", "a3"])
-        return both.where(n >= lo if hi is None else n.between(lo, hi)).select("a1", "a3")
+        # both ways between two nodes meet in one group, so neither is joined to the other
+        ends = out.select(F.least("a1", "a3").alias("lo"), F.greatest("a1", "a3").alias("hi"), (F.col("a1") <= F.col("a3")).alias("up"))
+        ways = ends.groupBy("lo", "hi").agg(F.count_if("up").alias("c"), F.count_if(~F.col("up")).alias("d"))
+        cap = lambda c: F.least(c, F.lit(t))
+        n = cap(cap(F.col("c")) * F.when(F.col("lo") == F.col("hi"), cap(F.col("c"))).otherwise(cap(F.col("d"))))
+        held = ways.where((n >= lo) if hi is None else n.between(lo, hi))
+        pair = lambda x, y: F.struct(F.col(x).alias("a1"), F.col(y).alias("a3"))
+        return held.select(F.explode(F.when(F.col("lo") == F.col("hi"), F.array(pair("lo", "hi"))).otherwise(F.array(pair("lo", "hi"), pair("hi", "lo")))).alias("p")).select("p.*")
     left = prune(out, ["a1", "a3"], t, ["a2"], is_set=True)
     right = turned(left, a0="a2")
     return bounded_count(prune(left.join(right, ["a1", "a3"]), ["a1", "a3"], t, ["a0", "a2"]), ["a1", "a3"], lo, hi, distinct=False)
