@@ -28,6 +28,8 @@ from pyspark.sql import functions as F
 from .shared import Scratch, map_rows
 
 BUCKETS, MAX_FIT, GRADES = 1 << 18, 6000, 3
+#: What each threshold counts in the fit: the higher one splits the toxic documents by a label that says little about their words.
+LINK_SHARES = np.array([1.0, 0.05])
 _WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -79,7 +81,7 @@ def pick_buckets(docs: list[np.ndarray], toxic: np.ndarray, least_docs: int = 3,
 
 
 def fit(docs: list[np.ndarray], grade: np.ndarray, rounds: int = 300, rate: float = 0.1, ridge: float = 1e-4) -> CumulativeLink:
-    """Proportional-odds fit by Adam on all rows at once."""
+    """Proportional-odds fit by Adam on all rows at once: the thresholds' log likelihoods summed by LINK_SHARES."""
     grade = np.asarray(grade).astype(int)
     toxic = grade > 0
     if not toxic.any() or toxic.all():
@@ -93,16 +95,12 @@ def fit(docs: list[np.ndarray], grade: np.ndarray, rounds: int = 300, rate: floa
     t0 = -np.log(share[0] / (1 - share[0]))
     theta = np.concatenate([w, [t0], np.log(np.maximum(np.diff([-np.log(s / (1 - s)) for s in share]), 0.1))])
     m, v = np.zeros_like(theta), np.zeros_like(theta)
+    y = np.stack([grade >= k for k in range(1, GRADES)], 1).astype(float)
     for step in range(1, rounds + 1):
         w, cuts = theta[: len(w)], theta[len(w)] + np.concatenate([[0], np.cumsum(np.exp(theta[len(w) + 1 :]))])
         z = np.bincount(row, weights=w[col], minlength=n)
         p = _sigmoid(z[:, None] - cuts)  # P(grade >= k)
-        upper = np.concatenate([np.ones((n, 1)), p], 1)
-        cell = np.concatenate([-np.diff(upper, axis=1), p[:, -1:]], 1)[np.arange(n), grade]
-        d = p * (1 - p)
-        dz_k = np.zeros((n, GRADES - 1))
-        for k in range(GRADES - 1):  # d log(cell) / d(z - t_k)
-            dz_k[:, k] = (np.where(grade == k + 1, 1, 0) - np.where(grade == k, 1, 0)) * d[:, k] / np.maximum(cell, 1e-9)
+        dz_k = LINK_SHARES * (y - p)
         dz = dz_k.sum(1)
         g_w = np.bincount(col, weights=dz[row], minlength=len(w)) / n - ridge * w
         g_cut = -dz_k.sum(0) / n
