@@ -18,7 +18,7 @@ from threshold_engine.measure import spark_metrics, uniformity
 from threshold_engine.model.query import ThresholdQuery
 from threshold_engine.modes.sample import RankedAnswers, join_reduced, sample_answers, sample_by_alias
 from threshold_engine.plan.cost import choose, statistics
-from threshold_engine.stream.threshold_state import bounded_windows, stream_threshold
+from threshold_engine.stream.threshold_state import bounded_windows, stream_prune, stream_threshold
 from threshold_engine.stream.windows import tumbling
 
 
@@ -162,3 +162,15 @@ def test_windows_close_once_and_late_rows_do_not_count(spark, tmp_path):
     _write(spark, f"{path}/in", "b", [(1, 3, at(0)), (4, 1, at(1)), (9, 2, at(5, 3)), (8, 1, at(9))])
     _stream(spark, path, build, out)
     assert sorted(out) == [(1, 2), (9, 2)]
+
+
+def test_a_group_in_several_pieces_keeps_its_smallest(spark, tmp_path):
+    """Arrow cuts a large group into pieces; the smallest members may be in the last one."""
+    path, at, out = f"{tmp_path}/{uuid.uuid4().hex}", datetime(2024, 1, 1), []
+    _write(spark, f"{path}/in", "a", [(1, e, at) for e in range(9, -1, -1)] + [(1, None, at), (2, 5, at)])
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 3)
+    try:
+        _stream(spark, path, lambda s: stream_prune(s, "user_id", "event_id", 2), out)
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert sorted(out) == [(1, 0), (1, 1), (2, 5)]

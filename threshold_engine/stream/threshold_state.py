@@ -33,20 +33,18 @@ def stream_threshold(rows: DataFrame, x: str, y: str, lo: int) -> DataFrame:
 
 
 def stream_prune(rows: DataFrame, x: str, y: str, t: int) -> DataFrame:
-    """(x, y): the first t different y of each key, as they come."""
+    """(x, y): the first t different y of each key, as they come; of those that come in one micro-batch, the smallest ones."""
 
     def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         kept = list(state.get[0]) if state.exists else []
         new: list[int] = []
-        for b in batches:
-            for v in sorted(int(v) for v in b[y].dropna().unique()):
-                if len(kept) + len(new) < t and v not in kept and v not in new:
-                    new.append(v)
+        for b in batches:  # a group may come in several pieces, so a later one can hold smaller values
+            new = sorted({*new, *(int(v) for v in b[y].unique())}.difference(kept))[: t - len(kept)]
         state.update((kept + new,))
         if new:
             yield pd.DataFrame({x: [key[0]] * len(new), y: new})
 
-    return rows.select(x, y).where(F.col(x).isNotNull()).groupBy(x).applyInPandasWithState(step, f"{x} bigint, {y} bigint", "kept array<bigint>", "append", GroupStateTimeout.NoTimeout)
+    return rows.select(x, y).dropna().groupBy(x).applyInPandasWithState(step, f"{x} bigint, {y} bigint", "kept array<bigint>", "append", GroupStateTimeout.NoTimeout)
 
 
 def bounded_windows(rows: DataFrame, x: str, y: str, lo: int, hi: int | None, window, ts: str = "ts", late: str = "0 seconds") -> DataFrame:
