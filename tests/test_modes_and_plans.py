@@ -174,3 +174,13 @@ def test_a_group_in_several_pieces_keeps_its_smallest(spark, tmp_path):
     finally:
         spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
     assert sorted(out) == [(1, 0), (1, 1), (2, 5)]
+
+
+def test_the_keys_of_a_window_share_state(spark, tmp_path):
+    """A state of its own for each key and window takes a call of Python each: hours for millions of them."""
+    path, at = f"{tmp_path}/{uuid.uuid4().hex}", datetime(2024, 1, 1)
+    _write(spark, f"{path}/in", "a", [(u, e, at) for u in range(500) for e in range(2)])
+    live = spark.readStream.schema("user_id long, event_id long, ts timestamp").option("recursiveFileLookup", True).parquet(f"{path}/in")
+    q = bounded_windows(live, "user_id", "event_id", 1, 2, tumbling("ts", "1 day")).writeStream.format("memory").queryName(f"w{uuid.uuid4().hex}").option("checkpointLocation", f"{path}/c").trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert 0 < max(p["stateOperators"][0]["numRowsTotal"] for p in q.recentProgress) <= 64

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -47,32 +48,52 @@ def stream_prune(rows: DataFrame, x: str, y: str, t: int) -> DataFrame:
     return rows.select(x, y).dropna().groupBy(x).applyInPandasWithState(step, f"{x} bigint, {y} bigint", "kept array<bigint>", "append", GroupStateTimeout.NoTimeout)
 
 
-def bounded_windows(rows: DataFrame, x: str, y: str, lo: int, hi: int | None, window, ts: str = "ts", late: str = "0 seconds") -> DataFrame:
+def _least(x: np.ndarray, y: np.ndarray, none: np.ndarray, t: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The t least different y of each x; one row without a y (none) stays beside them."""
+    order = np.lexsort((y, none, x))
+    x, y, none = x[order], y[order], none[order]
+    first = np.ones(len(x), bool)
+    first[1:] = (x[1:] != x[:-1]) | (none[1:] != none[:-1]) | (y[1:] != y[:-1])
+    x, y, none = x[first], y[first], none[first]
+    rank = np.arange(len(x)) - np.searchsorted(x, x)
+    keep = none | (rank < t)
+    return x[keep], y[keep], none[keep]
+
+
+def bounded_windows(rows: DataFrame, x: str, y: str, lo: int, hi: int | None, window, ts: str = "ts", late: str = "0 seconds", buckets: int = 64) -> DataFrame:
     """(x, start, end, n): event-time windows in which x has lo to hi distinct y, once the watermark has closed them.
 
-    n is the number of distinct y, counted up to the bound that decides: no window keeps more witnesses than that
+    n is the number of distinct y, counted up to the bound that decides: no window keeps more witnesses of an x than that
     (lo, or hi + 1), and none is kept after its end. Rows that come when the watermark has passed them are late and don't
-    count. x and y are bigint.
+    count. x and y are bigint. The x of a window share their state in so many buckets, since a call of Python for each x
+    costs far more than its rows do; a micro-batch rewrites the buckets that it has rows of.
     """
     t = witness_bound(lo, hi)
-    marked = rows.withWatermark(ts, late).select(F.col(x).alias("x"), F.col(y).alias("y"), ts, window.alias("w"))
-    ready = marked.select("x", "y", ts, F.unix_micros("w.start").alias("start"), F.unix_micros("w.end").alias("end")).where("x is not null")
+    marked = rows.withWatermark(ts, late).select(F.col(x).alias("x"), F.col(y).alias("y"), ts, window.alias("w")).where("x is not null" if lo == 0 else "x is not null and y is not null")
+    ready = marked.select("x", F.coalesce("y", F.lit(0).cast("bigint")).alias("y"), F.col("y").isNull().alias("none"), ts, F.unix_micros("w.start").alias("start"), F.unix_micros("w.end").alias("end"), F.pmod(F.xxhash64("x"), F.lit(buckets)).alias("bucket"))
 
     def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        who, start, end = key
-        if state.hasTimedOut:
-            n = len(state.get[0])
-            state.remove()
-            if n >= lo and (hi is None or n <= hi):
-                yield pd.DataFrame({"x": [who], "start": [start], "end": [end], "n": [n]})
+        _, start, end = key
+        held = [np.frombuffer(b, kind) for b, kind in zip(state.get, ("i8", "i8", "?"))] if state.exists else [np.empty(0, kind) for kind in ("i8", "i8", "?")]
+        if state.hasTimedOut or end // 1000 <= state.getCurrentWatermarkMs():  # what comes to a closed window is late
+            for _ in batches:
+                pass
+            if state.exists:
+                state.remove()
+            who, slot = np.unique(held[0], return_inverse=True)
+            n = np.bincount(slot, ~held[2], len(who)).astype("i8")
+            fits = (n >= lo) & (n <= (t if hi is None else hi))
+            if fits.any():
+                yield pd.DataFrame({"x": who[fits], "start": start, "end": end, "n": n[fits]})
             return
-        kept = set(state.get[0]) if state.exists else set()
+        parts, waiting = [held], 0
         for b in batches:
-            if len(kept) < t:
-                kept.update(int(v) for v in b["y"].dropna().unique()[: t + len(kept)])
-        if end // 1000 > state.getCurrentWatermarkMs():
-            state.update((sorted(kept)[:t],))
-            state.setTimeoutTimestamp(int(end // 1000))
-
-    closed = ready.groupBy("x", "start", "end").applyInPandasWithState(step, "x bigint, start bigint, end bigint, n bigint", "kept array<bigint>", "append", GroupStateTimeout.EventTimeTimeout)
+            parts.append([b["x"].to_numpy("i8"), b["y"].to_numpy("i8"), b["none"].to_numpy("?")])
+            waiting += len(b)
+            if waiting > max(100_000, len(parts[0][0])):
+                parts, waiting = [_least(*map(np.concatenate, zip(*parts)), t)], 0
+        state.update(tuple(a.tobytes() for a in _least(*map(np.concatenate, zip(*parts)), t)))
+        state.setTimeoutTimestamp(int(end // 1000))
+
+    closed = ready.groupBy("bucket", "start", "end").applyInPandasWithState(step, "x bigint, start bigint, end bigint, n bigint", "x binary, y binary, none binary", "append", GroupStateTimeout.EventTimeTimeout)
     return closed.select(F.col("x").alias(x), F.timestamp_micros("start").alias("start"), F.timestamp_micros("end").alias("end"), "n")
