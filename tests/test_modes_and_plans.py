@@ -184,3 +184,12 @@ def test_the_keys_of_a_window_share_state(spark, tmp_path):
     q = bounded_windows(live, "user_id", "event_id", 1, 2, tumbling("ts", "1 day")).writeStream.format("memory").queryName(f"w{uuid.uuid4().hex}").option("checkpointLocation", f"{path}/c").trigger(availableNow=True).start()
     q.awaitTermination()
     assert 0 < max(p["stateOperators"][0]["numRowsTotal"] for p in q.recentProgress) <= 64
+
+
+def test_bounds_from_zero_keep_exact_members(spark, tmp_path):
+    path, out = f"{tmp_path}/{uuid.uuid4().hex}", []
+    at = lambda day: datetime(2024, 1, 1) + timedelta(days=day, hours=1)
+    build = lambda s: bounded_windows(s, "user_id", "event_id", 0, 1, tumbling("ts", "1 day"), buckets=1).select("user_id", "n")
+    _write(spark, f"{path}/in", "a", [(1, None, at(0)), (1, None, at(0)), (2, None, at(0)), (2, 2**60 + 1, at(0)), (3, 1, at(0)), (3, 2, at(0)), (9, 1, at(5))])
+    _stream(spark, path, build, out)
+    assert sorted(out) == [(1, 0), (2, 1)]
