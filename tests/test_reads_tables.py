@@ -8,6 +8,7 @@ from threshold_engine.model.catalog import TABLES
 
 NAMES = [
     "example_directions",
+    "example_operators",
 ]
 
 
