@@ -9,6 +9,7 @@ from threshold_engine.model.catalog import TABLES
 NAMES = [
     "example_directions",
     "example_operators",
+    "explain_plan",
 ]
 
 
