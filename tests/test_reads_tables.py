@@ -10,6 +10,7 @@ NAMES = [
     "example_directions",
     "example_operators",
     "explain_plan",
+    "generated_degree_law",
 ]
 
 
