@@ -11,6 +11,7 @@ NAMES = [
     "example_operators",
     "explain_plan",
     "generated_degree_law",
+    "generated_neighbours_k3",
 ]
 
 
