@@ -12,6 +12,7 @@ NAMES = [
     "explain_plan",
     "generated_degree_law",
     "generated_neighbours_k3",
+    "hub_worst_case",
 ]
 
 
