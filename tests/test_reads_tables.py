@@ -13,6 +13,7 @@ NAMES = [
     "generated_degree_law",
     "generated_neighbours_k3",
     "hub_worst_case",
+    "measure_widths",
 ]
 
 
