@@ -14,6 +14,7 @@ NAMES = [
     "generated_neighbours_k3",
     "hub_worst_case",
     "measure_widths",
+    "plan_partial_and_final",
 ]
 
 
