@@ -15,6 +15,7 @@ NAMES = [
     "hub_worst_case",
     "measure_widths",
     "plan_partial_and_final",
+    "query_log_limits",
 ]
 
 
