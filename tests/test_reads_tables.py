@@ -16,6 +16,7 @@ NAMES = [
     "measure_widths",
     "plan_partial_and_final",
     "query_log_limits",
+    "query_log_profile",
 ]
 
 
