@@ -17,6 +17,7 @@ NAMES = [
     "plan_partial_and_final",
     "query_log_limits",
     "query_log_profile",
+    "threshold_contradiction",
 ]
 
 
