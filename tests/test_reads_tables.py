@@ -18,6 +18,7 @@ NAMES = [
     "query_log_limits",
     "query_log_profile",
     "threshold_contradiction",
+    "threshold_zero_needs_domain",
 ]
 
 
