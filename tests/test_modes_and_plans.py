@@ -13,6 +13,7 @@ from threshold_engine.gen import graphs
 from threshold_engine.graph.cycles import opposite_on_cycles
 from threshold_engine.graph.neighbours import k_hop_neighbours, levels, named
 from threshold_engine.graph.paths import k_hop_multipaths
+from threshold_engine.io import sinks
 from threshold_engine.io.sinks import clear_work, settle
 from threshold_engine.measure import spark_metrics, uniformity
 from threshold_engine.model.query import ThresholdQuery
@@ -193,3 +194,15 @@ def test_bounds_from_zero_keep_exact_members(spark, tmp_path):
     _write(spark, f"{path}/in", "a", [(1, None, at(0)), (1, None, at(0)), (2, None, at(0)), (2, 2**60 + 1, at(0)), (3, 1, at(0)), (3, 2, at(0)), (9, 1, at(5))])
     _stream(spark, path, build, out)
     assert sorted(out) == [(1, 0), (2, 1)]
+
+
+def test_levels_of_many_hops_are_written_and_stop_when_nothing_changes(spark):
+    e = graphs.random_graph(spark, 60, 240, 8)
+    before = len(sinks._written)
+    got = levels(e, 10, 4)
+    assert spark_metrics.exchanges(got) == 0  # the last hops were left in the plan
+    assert len(sinks._written) - before < 11
+    assert rows(got) == rows(levels(e, 10, 4, cut_every=10))
+    assert rows(levels(e, 7, 4, within=True)) == rows(levels(e, 7, 4, within=True, cut_every=7))
+    ring = graphs.cycle(spark, 5)
+    assert rows(levels(ring, 7, 2)) == [(i, (i + 7) % 5) for i in range(5)]
