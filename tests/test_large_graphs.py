@@ -47,7 +47,7 @@ def test_walks_in_stripes_without_edges(spark):
     assert blocks.walk_counts(spark.createDataFrame([], "src bigint, dst bigint"), 3).isEmpty()
 
 
-@pytest.mark.parametrize("name", ["baseline_early_dense_k3", "join_self_dense_k", "q3_path_dense_k4"])
+@pytest.mark.parametrize("name", ["baseline_early_dense_k3", "join_self_dense_k", "q3_path_dense_k4", "q3_path_k3"])
 def test_no_pair_is_grouped_after_a_shuffle(spark, sf, name):
     """The pairs of a hop come out of the task that made them: no aggregate and no exchange is above it."""
     import __spark_entry__ as entry
