@@ -54,3 +54,29 @@ def test_no_pair_is_grouped_after_a_shuffle(spark, sf, name):
 
     plan = entry.queries()[name](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
     assert "MapInArrow" in plan and "Aggregate" not in plan.split("MapInArrow")[0]
+
+
+@pytest.mark.parametrize("within", [False, True])
+def test_long_levels_as_lists(spark, within):
+    """An edge offers one row a hop: the level that is written holds a list for each node."""
+    from threshold_engine.graph import neighbours
+    from threshold_engine.io.sinks import _written
+
+    edges, df = graph(spark, 60, 130, 7)
+    n = len(_written)
+    got = {tuple(r) for r in neighbours.levels(df, 6, 3, within=within).collect()}
+    assert {"ys"} <= set(spark.read.parquet(_written[n + 1]).columns)
+    hops = [set(counted(edges, k)) for k in ((1, 2, 3, 4, 5, 6) if within else (6,))]
+    want = {}
+    for a, b in set().union(*hops):
+        want.setdefault(a, set()).add(b)
+    assert got == {(a, b) for a, bs in want.items() for b in sorted(bs)[:3]}
+
+
+def test_lists_are_merged_as_they_come():
+    import numpy as np
+
+    from threshold_engine.graph.neighbours import _smallest
+
+    x, y = _smallest(np.array([2, 1, 2, 2, 1, 2]), np.array([5, 9, 4, 5, 9, 7]), 2)
+    assert list(zip(x.tolist(), y.tolist())) == [(1, 9), (2, 4), (2, 5)]
