@@ -80,3 +80,16 @@ def test_lists_are_merged_as_they_come():
 
     x, y = _smallest(np.array([2, 1, 2, 2, 1, 2]), np.array([5, 9, 4, 5, 9, 7]), 2)
     assert list(zip(x.tolist(), y.tolist())) == [(1, 9), (2, 4), (2, 5)]
+
+
+def test_level_rows_in_stripes(spark):
+    """Both ways of counting the rows of a hop agree, and each level is written once."""
+    from threshold_engine.io.sinks import _written
+    from threshold_engine.measure.intermediates import level_rows
+
+    _, df = graph(spark, 40, 110, 9)
+    want, n = {tuple(r) for r in level_rows(df, 3, 2).collect()}, len(_written)
+    assert {tuple(r) for r in level_rows(df, 3, 2, striped=True).collect()} == want
+    assert len(_written) - n == 1 + 3 + 3
+    path = spark.createDataFrame([(1, 2), (2, 3)], "src bigint, dst bigint")
+    assert {tuple(r) for r in level_rows(path, 4, 2, striped=True).collect()} == {(1, 2, 2), (2, 1, 1), (3, 0, 0), (4, 0, 0)}
