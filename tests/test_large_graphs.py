@@ -93,3 +93,24 @@ def test_level_rows_in_stripes(spark):
     assert len(_written) - n == 1 + 3 + 3
     path = spark.createDataFrame([(1, 2), (2, 3)], "src bigint, dst bigint")
     assert {tuple(r) for r in level_rows(path, 4, 2, striped=True).collect()} == {(1, 2, 2), (2, 1, 1), (3, 0, 0), (4, 0, 0)}
+
+
+@pytest.mark.parametrize("at_once", [500_000, 3])
+def test_plan_profile_in_lists(spark, monkeypatch, at_once):
+    """Each hop is made once: three levels are written, where every node of the plan was made from the edges again."""
+    from threshold_engine.graph import neighbours
+    from threshold_engine.io.sinks import _written
+    from threshold_engine.workloads.tables import _plan_profile
+
+    monkeypatch.setattr(neighbours, "AT_ONCE", at_once)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "4")
+    try:
+        edges, df = graph(spark, 30, 140, 9)
+        df = df.unionByName(spark.createDataFrame([(-5, b) for b in {b for _, b in edges}], df.schema))
+        want, n = [tuple(r) for r in _plan_profile(spark, df).collect()], len(_written)
+        assert [tuple(r) for r in _plan_profile(spark, df, lists=True).collect()] == want and want[0][4] == 10
+        assert len(_written) == n + 3
+        none = df.where("src is null")
+        assert [r["rows"] for r in _plan_profile(spark, none, lists=True).collect()] == [0] * 10
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
