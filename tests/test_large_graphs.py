@@ -114,3 +114,41 @@ def test_plan_profile_in_lists(spark, monkeypatch, at_once):
         assert [r["rows"] for r in _plan_profile(spark, none, lists=True).collect()] == [0] * 10
     finally:
         spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
+@pytest.mark.parametrize("within", [False, True])
+def test_hops_come_in_parts(spark, sf, monkeypatch, within):
+    """The follow graph and each hop after the first are made in parts, whose shuffles do not lie beside each other."""
+    from threshold_engine.graph import neighbours
+    from threshold_engine.io import derived, sinks
+
+    monkeypatch.setattr(derived, "LINES_AT_ONCE", 1)
+    monkeypatch.setattr(neighbours, "EDGES_AT_ONCE", 1)
+    n = len(sinks._written)
+    edges = derived.settled_follow(spark, sf)
+    assert len(sinks._written) == n + 1  # the pairs have gone
+    want = derived.follow(spark, sf)
+    assert edges.count() == want.count() and edges.exceptAll(want).isEmpty()
+    got = list(neighbours.list_levels(edges, 2, 3, within))[-1]
+    assert len(sinks._written) == n + 2 + sinks.MOST_PARTS
+    level = {}
+    out = {}
+    for a, b in want.collect():
+        out.setdefault(a, set()).add(b)
+    for a in out:
+        second = set().union(*(out.get(b, ()) for b in out[a]))
+        if full := second | out[a] if within else second:
+            level[a] = sorted(full)[:3]
+    assert {r["x"]: r["ys"] for r in got.collect()} == level
+
+
+@pytest.mark.parametrize("name", ["q1_reach_dense_k8", "measure_level_rows_dense"])
+def test_whole_graph_is_settled_once(spark, sf, monkeypatch, name):
+    import __spark_entry__ as entry
+    from threshold_engine.io import derived, sinks
+
+    made = []
+    monkeypatch.setattr(derived, "cut_in_parts", lambda parts: made.append(sinks.cut_in_parts(parts)) or made[-1])
+    n = len(sinks._tables)
+    entry.queries()[name](spark, sf)
+    assert len(sinks._tables) == n + 1 and len(made) == 1
