@@ -152,3 +152,52 @@ def test_whole_graph_is_settled_once(spark, sf, monkeypatch, name):
     n = len(sinks._tables)
     entry.queries()[name](spark, sf)
     assert len(sinks._tables) == n + 1 and len(made) == 1
+
+
+def related(path, edges, nodes):
+    """All pairs of an expression, by its definition."""
+    if path.kind == "label":
+        return {(s, d) for s, label, d in edges if label == path.name}
+    parts = [related(p, edges, nodes) for p in path.parts]
+    compose = lambda a, b: {(s, z) for s, d in a for y, z in b if d == y}
+    if path.kind == "then":
+        return compose(*parts)
+    if path.kind == "or":
+        return set().union(*parts)
+    out, power = set(), {(n, n) for n in nodes}
+    for i in range(path.hi + 1):
+        out |= power if i >= path.lo else set()
+        power = compose(power, parts[0])
+    return out
+
+
+@pytest.mark.parametrize("shape,directed", [("p/(q|r){0,2}", True), ("p{0,1}", False), ("s", True)])
+def test_path_ends_are_the_pairs(spark, monkeypatch, shape, directed):
+    """Ends as bits, of more than one block, and the threshold over them, against all pairs."""
+    from threshold_engine.engine import PathAtom, atom, cq, path_threshold
+    from threshold_engine.graph.rpq import label
+    from threshold_engine.io import sinks
+
+    monkeypatch.setattr(sinks, "MOST_PARTS", 2)
+    p, q, r = map(label, "pqr")
+    path = {"p/(q|r){0,2}": p / (q | r).repeat(0, 2), "p{0,1}": p.repeat(0, 1), "s": label("s")}[shape]
+    rand = random.Random(3)
+    edges = [(f"n{rand.randrange(90)}", rand.choice("pqr"), f"n{rand.randrange(90)}") for _ in range(170)]
+    e = spark.createDataFrame(edges + edges[:20], "src string, label string, dst string").coalesce(1)
+    both = edges if directed else edges + [(d, label, s) for s, label, d in edges]
+    ends = {}
+    for s, d in related(path, both, {n for s, _, d in edges for n in (s, d)}):
+        ends.setdefault(int(s[1:]) % 7, set()).add(d)
+    head = cq(atom(spark.createDataFrame([(i % 7, f"n{i}") for i in range(90)], "k int, a string").coalesce(1), {"k": "k", "a": "a"}, name="head"), out=["k", "a"])
+    for lo, hi in ((1, None), (15, 40)):
+        got = path_threshold(head, PathAtom(e, path, "a", "b", directed), ["k"], lo, hi)
+        assert sorted(r["k"] for r in got.collect()) == sorted(k for k, d in ends.items() if lo <= len(d) <= (hi or 99))
+
+
+def test_path_atom_makes_no_pair(spark, sf, monkeypatch):
+    import __spark_entry__ as entry
+    from threshold_engine.graph import rpq
+
+    monkeypatch.setattr(rpq, "path_pairs", None)
+    plan = entry.queries()["path_atom_in_cq"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert "bit_or" in plan and "Expand" not in plan and "Generate" not in plan
