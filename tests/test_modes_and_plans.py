@@ -206,3 +206,14 @@ def test_levels_of_many_hops_are_written_and_stop_when_nothing_changes(spark):
     assert rows(levels(e, 7, 4, within=True)) == rows(levels(e, 7, 4, within=True, cut_every=7))
     ring = graphs.cycle(spark, 5)
     assert rows(levels(ring, 7, 2)) == [(i, (i + 7) % 5) for i in range(5)]
+
+
+def test_windows_share_their_state(spark, sf):
+    """A call of Python is for a bucket and many windows, not for each window."""
+    from threshold_engine.stream.threshold_state import bounded_windows
+    from threshold_engine.stream.windows import tumbling
+    from threshold_engine.workloads.streams import _events
+
+    got = bounded_windows(_events(spark, sf), "user_id", "event_id", 1, 2, tumbling("ts", "1 day"))
+    plan = next(line for line in got._jdf.queryExecution().analyzed().toString().splitlines() if "FlatMapGroupsInPandasWithState" in line)
+    assert "span#" in plan and "start#" not in plan.split("step(")[0]
