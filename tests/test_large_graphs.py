@@ -116,6 +116,41 @@ def test_plan_profile_in_lists(spark, monkeypatch, at_once):
         spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
 
 
+def test_a_list_goes_once_to_a_stripe(spark, monkeypatch):
+    """Members are spread out after the shuffle: what is sent for a list does not grow with the nodes that it is offered to."""
+    from threshold_engine.graph import neighbours
+
+    monkeypatch.setattr(neighbours, "AT_ONCE", 7)
+    offers = [([i * 2**40 - 3 for i in range(90)], [5, -(2**62), 9]), ([-3, 2**40 - 3], [2**62, 5]), ([8], [1, 2])]
+    df = spark.createDataFrame(offers, "xs array<bigint>, ys array<bigint>").coalesce(1)
+    want = {}
+    for xs, ys in offers:
+        for x in xs:
+            want.setdefault(x, []).extend(ys)
+    got = neighbours.counted_lists(df, 2, 3).collect()
+    assert {r["x"]: (r["ys"], r["offered"], r["different"]) for r in got} == {x: (sorted(set(ys))[:2], len(ys), len(set(ys))) for x, ys in want.items()}
+    assert {r["x"]: r["ys"] for r in neighbours._merged(df, 9, 2).collect()} == {x: sorted(set(ys)) for x, ys in want.items()}
+    for a in ([], [0, 255, 256], [-1, 3], [2**63 - 1]):
+        assert neighbours.unpack(neighbours.pack(a)).tolist() == a
+    assert len(neighbours.pack([70_000] * 10)) == 31
+
+
+def test_follow_reads_what_it_orders_by(spark, sf):
+    """Equal lines of an order are equal parts, so no further column is moved; the rows are those of the full order."""
+    from pyspark.sql import Window
+    from pyspark.sql import functions as F
+
+    from threshold_engine.io.derived import follow, follow_graph
+    from threshold_engine.io.sources import edge_set, table
+
+    lines = table(spark, sf, "lineitem")
+    ties = lines.unionByName(lines.limit(50).withColumn("l_suppkey", F.col("l_suppkey") + 1)).unionByName(lines.limit(50).withColumn("l_partkey", F.lit(None).cast("long")))
+    order = Window.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice")
+    want = edge_set(ties.withColumn("dst", F.lead("l_partkey").over(order)), "l_partkey", "dst")
+    assert sorted(map(tuple, follow_graph(ties).collect())) == sorted(map(tuple, want.collect()))
+    assert "l_extendedprice" not in follow(spark, sf)._jdf.queryExecution().executedPlan().toString()
+
+
 @pytest.mark.parametrize("within", [False, True])
 def test_hops_come_in_parts(spark, sf, monkeypatch, within):
     """The follow graph and each hop after the first are made in parts, whose shuffles do not lie beside each other."""
