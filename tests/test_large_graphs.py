@@ -47,6 +47,24 @@ def test_walks_in_stripes_without_edges(spark):
     assert blocks.walk_counts(spark.createDataFrame([], "src bigint, dst bigint"), 3).isEmpty()
 
 
+@pytest.mark.parametrize("shift", [1, 2**35])
+def test_whole_graph_to_each_core(spark, shift):
+    """Where stripes reach nearly all of the graph, there are no more of them than cores; all pairs are counted as before."""
+    spark.conf.set("spark.sql.shuffle.partitions", "16")
+    try:
+        edges, df = graph(spark, 70, 260, 11)
+        edges = [(a // 2**33 * shift - 9, b // 2**33 * shift - 9) for a, b in edges]
+        got = blocks.pair_counts(spark.createDataFrame(edges, "src bigint, dst bigint"), 3)
+        assert got.rdd.getNumPartitions() == spark.sparkContext.defaultParallelism
+        want = {}
+        for hop in (1, 2, 3):
+            for a, _ in counted(edges, hop):
+                want[a, hop] = want.get((a, hop), 0) + 1
+        assert {(r["x"], r["hop"]): r["n"] for r in got.collect()} == want
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", "4")
+
+
 @pytest.mark.parametrize("name", ["baseline_early_dense_k3", "join_self_dense_k", "q3_path_dense_k4", "q3_path_k3"])
 def test_no_pair_is_grouped_after_a_shuffle(spark, sf, name):
     """The pairs of a hop come out of the task that made them: no aggregate and no exchange is above it."""
