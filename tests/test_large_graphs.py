@@ -169,6 +169,23 @@ def test_follow_reads_what_it_orders_by(spark, sf):
     assert "l_extendedprice" not in follow(spark, sf)._jdf.queryExecution().executedPlan().toString()
 
 
+def test_old_levels_go(spark):
+    """Of the levels of a long walk the last two stay on disk, and what is written takes few bytes for keys without order."""
+    import os
+
+    from threshold_engine.graph import neighbours
+    from threshold_engine.io.sinks import _written
+
+    chain = [(i, i + 1) for i in range(30)]
+    n = len(_written)
+    got = neighbours.levels(spark.createDataFrame(chain, "src bigint, dst bigint"), 8, 3)
+    assert {tuple(r) for r in got.collect()} == {(i, i + 8) for i in range(23)}
+    settled, *levels = (p.removeprefix("file://") for p in _written[n:])
+    assert len(levels) == 2
+    for folder in (settled, *levels):
+        assert all(f.endswith(".zstd.parquet") for f in os.listdir(folder) if f.startswith("part-"))
+
+
 @pytest.mark.parametrize("within", [False, True])
 def test_hops_come_in_parts(spark, sf, monkeypatch, within):
     """The follow graph and each hop after the first are made in parts, whose shuffles do not lie beside each other."""
