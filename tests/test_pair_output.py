@@ -53,7 +53,7 @@ def test_both_last_hops_count_all_walks(monkeypatch, seed, n, m, k, group, dense
             assert len(got) == len(want) and {(x, y): int(c) for x, y, c in got} == want
 
 
-@pytest.mark.parametrize("name", ["join_self_dense_k"])
+@pytest.mark.parametrize("name", ["join_self_dense_k", "q3_path_dense_k4"])
 def test_graph_of_all_pairs_is_settled(spark, sf, monkeypatch, name):
     """The shuffles that make the follow graph are gone before its lists are made."""
     import __spark_entry__ as entry
